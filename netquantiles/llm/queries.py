@@ -6,8 +6,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from netquantiles.llm.base import read_table
+from netquantiles.llm.html_text import extract_pages
 from netquantiles.llm.line_dedup import drop_common_lines
+from netquantiles.llm.media import media_columns
 from netquantiles.llm.mixing import mix_plan
+from netquantiles.llm.near_dup import near_duplicates
+from netquantiles.llm.quality import quality_rules
 from netquantiles.llm.sharding import shard_documents
 from netquantiles.llm.token_ops import bpe_encode_decode, prefix_token_counts
 
@@ -24,6 +28,24 @@ def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op3_minhash_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(read_table(spark, sf_dir, "documents"), width=2, threshold=80)
+
+
+def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    judged = quality_rules(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return judged.select("doc_id", *[f"quality.{n}" for n in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "ratio", "bad_chunks")])
+
+
+def op6_wav_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media_columns(read_table(spark, sf_dir, "documents"), digest=True)
+
+
+def op7_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = extract_pages(read_table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return pages.select("page_id", "url", "text", F.char_length("text").cast("long").alias("n_chars"))
+
+
 def op8_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     shards = shard_documents(read_table(spark, sf_dir, "documents"), n_shards=16)
     return shards.withColumns({"law": F.lit("bytes"), "grown_shard": F.lit(None).cast("int")})
@@ -41,7 +63,10 @@ def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    found = [op1_prefix_token_counts, op2_line_dedup, op8_ring_shards, op9_bpe_round_trip, op10_source_mix]
+    found = [
+        op1_prefix_token_counts, op2_line_dedup, op3_minhash_near_dup, op5_quality_rules, op6_wav_fingerprints, op7_main_text,
+        op8_ring_shards, op9_bpe_round_trip, op10_source_mix,
+    ]
     return {f.__name__: f for f in found}
 
 
