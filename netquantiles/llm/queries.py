@@ -14,6 +14,7 @@ from netquantiles.llm.near_dup import near_duplicates
 from netquantiles.llm.quality import quality_rules
 from netquantiles.llm.sharding import shard_documents
 from netquantiles.llm.token_ops import bpe_encode_decode, prefix_token_counts
+from netquantiles.llm.toxicity import toxicity_scores
 
 
 def op1_prefix_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -32,6 +33,11 @@ def op3_minhash_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(read_table(spark, sf_dir, "documents"), width=2, threshold=80)
 
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
+    return toxicity_scores(docs, read_table(spark, sf_dir, "labels").select("doc_id", "toxic"))
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = quality_rules(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return judged.select("doc_id", *[f"quality.{n}" for n in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "ratio", "bad_chunks")])
@@ -64,7 +70,7 @@ def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict:
     found = [
-        op1_prefix_token_counts, op2_line_dedup, op3_minhash_near_dup, op5_quality_rules, op6_wav_fingerprints, op7_main_text,
+        op1_prefix_token_counts, op2_line_dedup, op3_minhash_near_dup, op4_toxicity, op5_quality_rules, op6_wav_fingerprints, op7_main_text,
         op8_ring_shards, op9_bpe_round_trip, op10_source_mix,
     ]
     return {f.__name__: f for f in found}
