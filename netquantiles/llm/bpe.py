@@ -28,17 +28,17 @@ UNICODE_16 = {
         (0x1CCF0, 0x1CCF9), (0x1E5F1, 0x1E5FA),
     ),
 }
-MAX_PIECES = 200_000
+MAX_PIECES = 500_000
 MAX_PAIRS = 1_000_000
 SHIFT = 20
 
 
-def _ranges(initial: str) -> str:
-    """Character class body of all code points whose general category begins with ``initial``."""
+def _ranges(initial: str, end: int) -> str:
+    """Character class body of all code points below ``end`` whose general category begins with ``initial``."""
     newer = {c for low, high in UNICODE_16[initial] for c in range(low, high + 1)}
     found, start = [], None
-    for code in range(0x110001):
-        inside = code < 0x110000 and (code in newer or unicodedata.category(chr(code))[0] == initial)
+    for code in range(end + 1):
+        inside = code < end and (code in newer or unicodedata.category(chr(code))[0] == initial)
         if inside and start is None:
             start = code
         elif not inside and start is not None:
@@ -47,14 +47,23 @@ def _ranges(initial: str) -> str:
     return "".join(found)
 
 
-@lru_cache(maxsize=1)
-def piece_pattern() -> re.Pattern:
-    letter, number = _ranges("L"), _ranges("N")
+@lru_cache(maxsize=2)
+def piece_pattern(end: int = 0x110000) -> re.Pattern:
+    """The byte-level splitting pattern; for texts below U+0100 its classes are small and three times as fast."""
+    letter, number = _ranges("L", end), _ranges("N", end)
     return re.compile(
-        f"'(?:s|t|re|ve|m|ll|d)| ?[{letter}]+| ?[{number}]+| ?[^{WHITE}{letter}{number}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+"
+        f" ?[{letter}]+| ?[{number}]+|'(?:s|t|re|ve|m|ll|d)| ?[^{WHITE}{letter}{number}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+"
     )
 
 
+def split_plain(text: str) -> list[str]:
+    try:
+        text.encode("latin-1")
+    except UnicodeEncodeError:
+        return piece_pattern().findall(text)
+    return piece_pattern(0x100).findall(text)
+
+
 def byte_symbols() -> list[str]:
     """The printable stand-in of each byte: itself where printable, else the next free one from U+0100."""
     plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
@@ -97,15 +106,18 @@ class ByteBpe:
             self.reach[token[-2:]] = max(self.reach.get(token[-2:], 1), len(token))
         self._special = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self._joins: dict[int, bool] = {}
+        #: Results by piece, kept for the life of a worker: counts, ids as text, decoded bytes.
+        self.totals: dict[str, int] = {}
+        self.written: dict[str, str] = {}
+        self.read_back: dict[str, bytes] = {}
 
     def pieces(self, text: str) -> list[str]:
         """The pieces of a whole text in order; special strings are pieces of their own."""
-        find = piece_pattern().findall
         if self._special is None or not self._special.search(text):
-            return find(text)
+            return split_plain(text)
         out: list[str] = []
         for i, part in enumerate(self._special.split(text)):
-            out += [part] if i % 2 else find(part)
+            out += [part] if i % 2 else split_plain(part)
         return out
 
     # -- pair occurrence index ------------------------------------------------------------------------------

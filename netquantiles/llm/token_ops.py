@@ -50,7 +50,7 @@ def piece_prefix_counts(model: bpe.ByteBpe, pieces: list[str], known: dict[str,
         raw = piece.encode()
         counts = known.get(piece)
         if counts is None:
-            counts = model.prefix_counts(raw)
+            counts = known[piece] = model.prefix_counts(raw)
         at, n_white = 0, len(piece) - len(piece.lstrip("\t\n\x0b\f\r \x85\xa0                　"))
         if n_white:
             run = (run[0], run[1] + piece[:n_white]) if run else (total, piece[:n_white])
@@ -88,13 +88,13 @@ def prefix_token_counts(
     def count(batches):
         model = bpe.load(spec.value)
         known: dict[str, list[int]] = {}
-        totals: dict[str, int] = {}
+        totals = model.totals
         for batch in batches:
             ids, texts = batch.column(0), batch.column(1).to_pylist()
             n_bytes, n_tokens, fit, stored = [], [], [], []
             for lo, hi in text_batches(texts):
+                known.clear()
                 if len(totals) > bpe.MAX_PIECES:
-                    known.clear()
                     totals.clear()
                 for text in texts[lo:hi]:
                     text = text or ""
@@ -102,8 +102,6 @@ def prefix_token_counts(
                     for piece in set(pieces).difference(totals):
                         counts = [0, 1] if piece in model.special else model.prefix_counts(piece.encode())
                         totals[piece] = counts[-1]
-                        if store:
-                            known[piece] = counts
                     ends = list(accumulate(map(totals.__getitem__, pieces)))
                     total = ends[-1] if ends else 0
                     n_bytes.append(len(text.encode()))
@@ -115,7 +113,7 @@ def prefix_token_counts(
                     else:
                         k = bisect_right(ends, budget)
                         first = max(0, k - 2)
-                        near = piece_prefix_counts(model, pieces[first : k + 1], known, ends[first - 1] if first else 0)
+                        near = piece_prefix_counts(model, pieces[first : k + 1], {}, ends[first - 1] if first else 0)
                         fit.append(sum(map(len, pieces[:first])) + max(i for i, c in enumerate(near) if c <= budget))
             columns = [ids, pa.array(n_bytes, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array(fit, pa.int64())]
             if store:
@@ -153,31 +151,28 @@ def bpe_encode_decode(
 
     def encode(batches):
         model = bpe.load(spec.value)
-        known: dict[str, list[int]] = {}
-        written: dict[str, str] = {}
-        read_back: dict[str, bytes] = {}
+        written, read_back = model.written, model.read_back
         for batch in batches:
             texts = batch.column(1).to_pylist()
             counts, first, second = [], [], []
             for lo, hi in text_batches(texts):
-                if len(known) > bpe.MAX_PIECES:
-                    for table in (known, written, read_back):
-                        table.clear()
+                if len(written) > bpe.MAX_PIECES:
+                    written.clear()
+                    read_back.clear()
                 cut = [model.pieces(text or "") for text in texts[lo:hi]]
-                new = list(set().union(*cut).difference(known))
+                new = list(set().union(*cut).difference(written))
                 for piece, ids in zip(new, model.encode_pieces(new)):
-                    known[piece] = ids
                     written[piece] = ",".join(map(str, ids))
                     read_back[piece] = model.decode(ids)
                 for pieces in cut:
                     decoded = b"".join(map(read_back.__getitem__, pieces))
+                    joined = ",".join(map(written.__getitem__, pieces))
                     if digest:
-                        joined = ",".join(map(written.__getitem__, pieces))
                         counts.append(joined.count(",") + 1 if pieces else 0)
                         first.append(hashlib.sha256(joined.encode()).hexdigest())
                         second.append(hashlib.sha256(decoded.decode("utf-8", "replace").encode()).hexdigest())
                     else:
-                        ids = [i for piece in pieces for i in known[piece]]
+                        ids = list(map(int, joined.split(","))) if pieces else []
                         counts.append(len(ids))
                         first.append(ids)
                         second.append(decoded.decode("utf-8", "replace"))
