@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -18,17 +19,26 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that all executors share: the session's ``spark.checkpoint.dir``. A temporary one stands in only
+    where the session names none, as in local tests."""
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if named is None:
+        named = tempfile.mkdtemp(prefix="nq-checkpoint-")
+        spark.sparkContext.setCheckpointDir(named)
+    return named.rstrip("/")
+
+
 def checkpointed(df: DataFrame) -> DataFrame:
-    """Cut the lineage in the folder that all executors share.
+    """Cut the lineage by a table in the shared folder; a lost executor costs no earlier step.
 
-    The folder is the session's ``spark.checkpoint.dir``; a temporary one is set only where the session
-    names none, as in local tests.
+    Unlike a checkpointed RDD, which hands its plan's inferred constraints on (in loops over joins they multiply),
+    a table that is read again starts afresh, compressed and by column. It lies below the application's id.
     """
-    context = df.sparkSession.sparkContext
-    if context.getCheckpointDir() is None:
-        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="nq-checkpoint-"))
-    return df.checkpoint(eager=True)
+    spark = df.sparkSession
+    place = f"{shared_folder(spark)}/nq-{spark.sparkContext.applicationId}/{uuid.uuid4().hex}"
+    df.write.parquet(place)
+    return spark.read.schema(df.schema).parquet(place)
 
 
 def word_count(text):

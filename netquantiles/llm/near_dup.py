@@ -2,12 +2,11 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from netquantiles.llm.base import checkpointed, text_batches
 
@@ -19,6 +18,7 @@ SKETCH, BANDS, ROWS = 256, 32, 4
 MARGIN = 0.14
 SALTS = 16
 BLOCK = 256
+ROUNDS, ASKS = 2, 2
 
 _U = np.uint64
 
@@ -62,11 +62,11 @@ def shingle_codes(words: list[bytes], codes: WordCodes, width: int) -> np.ndarra
 
 
 def shingle_set(text: str, width: int) -> frozenset:
-    """The exact shingle set of a text."""
-    words = words_of(text)
+    """The exact shingle set of a text, each shingle joined by blanks."""
+    words = words_of(text)  # without blanks inside, so a blank can join them
     if len(words) < width:
-        return frozenset([tuple(words)]) if words else frozenset()
-    return frozenset(zip(*[words[k:] for k in range(width)]))
+        return frozenset([b" ".join(words)]) if words else frozenset()
+    return frozenset(map(b" ".join, zip(*[words[k:] for k in range(width)])))
 
 
 def similarity_sketches(sets: list[np.ndarray], size: int = SKETCH) -> np.ndarray:
@@ -203,48 +203,104 @@ def components(edges: DataFrame) -> DataFrame:
     return labels if labels is not None else edges.select(F.col("a").alias("id"), F.col("b").alias("label"))
 
 
-def _salted_join(rows: DataFrame, keys: DataFrame, on: str) -> DataFrame:
+def _salted_join(rows: DataFrame, keys: DataFrame, on: list[str]) -> DataFrame:
     """``rows`` with the one row per key of ``keys``, each key over SALTS tasks."""
     copies = keys.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    return rows.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")).join(copies, [on, "salt"]).drop("salt")
+    return rows.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")).join(copies, [*on, "salt"]).drop("salt")
 
 
 def _open_buckets(members: DataFrame, labels: DataFrame) -> DataFrame:
     """Members (id, bucket) of buckets that hold two components or more, with their label."""
     labelled = members.join(labels, "id", "left").withColumn("label", F.coalesce("label", "id"))
     split = labelled.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("bucket")
-    return _salted_join(labelled, split, "bucket")
+    return _salted_join(labelled, split, ["bucket"])
 
 
-def _cross_pairs(opened: DataFrame, sketches: DataFrame, threshold: int) -> DataFrame:
-    """Likely pairs of different components in open buckets.
+def _nearest_pairs(opened: DataFrame, sketches: DataFrame, threshold: int) -> DataFrame:
+    """Likely pairs (a, b) of different components in open buckets: members and their nearest ones by sketch.
 
-    A bucket's members meet block by block: every block of about BLOCK of them is gathered once for each other
-    block of its bucket, and one task compares two blocks by sketch. What leaves it are likely pairs only.
+    A member asks in ASKS of its buckets. A bucket's members meet block by block: every block of about BLOCK of them
+    is gathered once for each block of its bucket, and one task compares two blocks.
     """
-    sized = opened.groupBy("bucket").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
-    placed = _salted_join(opened, sized, "bucket").withColumn("block", F.pmod(F.xxhash64("id", "bucket"), F.col("blocks")).cast("int"))
-    met = placed.join(sketches.select("id", "sketch", "n_shingles"), "id")
+    turn = F.row_number().over(Window.partitionBy("id").orderBy("bucket"))
+    asking = opened.withColumn("asks", turn <= ASKS)
+    sized = asking.groupBy("bucket").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"), F.max("asks").alias("any")).where("any").drop("any")
+    placed = _salted_join(asking, sized, ["bucket"]).withColumn("block", F.pmod(F.xxhash64("id", "bucket"), F.col("blocks")).cast("int"))
+    met = placed.join(sketches, "id")
     pair = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least("block", o).alias("i"), F.greatest("block", o).alias("j")))
-    dealt = met.withColumn("pair", F.explode(pair)).select("bucket", "pair.i", "pair.j", "block", "id", "label", "sketch", "n_shingles")
+    dealt = met.withColumn("pair", F.explode(pair)).select("bucket", "pair.i", "pair.j", "block", "id", "label", "asks", "sketch", "n_shingles")
 
     def compare(table: pa.Table) -> pa.Table:
         i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
-        block, ids, label, n = (table.column(c).to_numpy() for c in ("block", "id", "label", "n_shingles"))
+        block, ids, label, n, asks = (table.column(c).to_numpy() for c in ("block", "id", "label", "n_shingles", "asks"))
         marks = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint8).reshape(len(ids), -1)
-        left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
-        a, b = [], []
-        for x in left:
-            others = right[(ids[right] > ids[x] if i == j else ids[right] != ids[x]) & (label[right] != label[x])]
-            hit = others[_agreeing(marks[others], marks[x], n[others], n[x], threshold)]
-            a.append(np.minimum(ids[hit], ids[x]))
-            b.append(np.maximum(ids[hit], ids[x]))
-        none = [np.zeros(0, np.int64)]
-        return pa.table({"a": np.concatenate(none + a), "b": np.concatenate(none + b)})
+        found = []
+        for own, other in ((i, j), (j, i))[: 1 + (i != j)]:
+            there = np.flatnonzero(block == other)
+            for x in np.flatnonzero((block == own) & asks):
+                others = there[(ids[there] != ids[x]) & (label[there] != label[x])]
+                hit = others[_agreeing(marks[others], marks[x], n[others], n[x], threshold)]
+                if len(hit):
+                    nearest = hit[(marks[hit] == marks[x]).sum(axis=1).argmax()]
+                    found.append((min(ids[nearest], ids[x]), max(ids[nearest], ids[x])))
+        return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
 
     return dealt.groupBy("bucket", "i", "j").applyInArrow(compare, "a bigint, b bigint").distinct()
 
 
+def _remaining_links(opened: DataFrame, sketches: DataFrame, texts: DataFrame, width: int, threshold: int) -> DataFrame:
+    """Every link (a, b) between different components that an open bucket holds, on full sets.
+
+    Members whose open buckets hang together form a cluster, dealt into blocks of about BLOCK; the members of a
+    cluster's largest component get blocks of their own, which need not meet one another. Two blocks meet in one
+    task with their texts: each text is copied once for each block it meets, not once for each pair, and only true
+    links leave the task.
+    """
+    firsts = opened.groupBy("bucket").agg(F.min("id").alias("first"))
+    ties = _salted_join(opened, firsts, ["bucket"]).select(F.col("first").alias("a"), F.col("id").alias("b"))
+    clusters = components(ties).withColumnRenamed("label", "cluster")
+    member = opened.select("id", "label").distinct().join(clusters, "id")
+    sizes = member.groupBy("cluster", "label").agg(F.count("*").alias("n"))
+    whole = sizes.groupBy("cluster").agg(F.max(F.struct("n", "label")).alias("top"), F.sum("n").alias("m"))
+    large = F.col("top.n") >= BLOCK
+    plan = whole.select(
+        "cluster", F.when(large, F.col("top.label")).alias("main"), F.when(large, F.ceil(F.col("top.n") / BLOCK)).otherwise(F.lit(0)).cast("int").alias("mains"),
+        F.ceil((F.col("m") - F.when(large, F.col("top.n")).otherwise(F.lit(0))) / BLOCK).cast("int").alias("others"),
+    ).where("others > 0")
+    placed = _salted_join(member, plan, ["cluster"]).withColumn("in_main", F.coalesce(F.col("label") == F.col("main"), F.lit(False)))
+    key = F.xxhash64("id", F.lit(17))
+    block = F.when(F.col("in_main"), -1 - F.pmod(key, F.greatest("mains", F.lit(1)))).otherwise(F.pmod(key, F.col("others"))).cast("int")
+    meets = F.sequence(F.when(F.col("in_main"), F.lit(0)).otherwise(-F.col("mains")), F.col("others") - 1)
+    dealt = (
+        placed.withColumn("block", block).join(sketches.select("id", "sketch", "n_shingles"), "id").join(texts, "id")
+        .withColumn("other", F.explode(meets))
+        .select("cluster", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "id", "label", "sketch", "n_shingles", "text")
+    )
+
+    def compare(table: pa.Table) -> pa.Table:
+        i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
+        block, ids, label, n = (table.column(c).to_numpy() for c in ("block", "id", "label", "n_shingles"))
+        marks = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint8).reshape(len(ids), -1)
+        text, sets, a, b = table.column("text"), {}, [], []
+        there = np.flatnonzero(block == j)
+
+        def shingles(x):
+            if x not in sets:
+                sets[x] = shingle_set(text[x].as_py(), width)
+            return sets[x]
+
+        for x in np.flatnonzero(block == i):
+            others = there[(ids[there] > ids[x] if i == j else ids[there] != ids[x]) & (label[there] != label[x])]
+            for y in others[_agreeing(marks[others], marks[x], n[others], n[x], threshold)]:
+                shared = len(shingles(x) & shingles(y))
+                if 100 * shared >= threshold * (len(sets[x]) + len(sets[y]) - shared):
+                    a.append(min(ids[x], ids[y]))
+                    b.append(max(ids[x], ids[y]))
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return dealt.groupBy("cluster", "i", "j").applyInArrow(compare, "a bigint, b bigint").distinct()
+
+
 def near_duplicates(
     df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, threshold: int = 80
 ) -> DataFrame:
@@ -257,42 +313,50 @@ def near_duplicates(
     1. Texts become sketches in one pass off the scan; documents with equal sets fold into their least id, so a
        group of copies of any size costs one row from here on.
     2. Bands are shuffled as (bucket, id). Each document is verified against the bucket minimum it meets in most
-       bands, which joins a group of near copies by one pair a member.
-    3. What components still meet in one bucket is compared in full: pairs of different components in blocks, by
-       sketch, then by text, with no cap. So a link is lost only if the sketches miss it (see BANDS and MARGIN).
+       bands, which joins most of a group of near copies by one pair a member.
+    3. Members of components that still meet in a bucket are verified against their nearest one there, round by
+       round while that joins any.
+    4. What components then still meet is compared in full: all pairs of different components in blocks, by sketch
+       and then on full sets, with no cap. So a link is lost only if the sketches miss it (see BANDS and MARGIN).
 
     Texts are shuffled once, to leave those of documents that share a bucket; verification moves only these.
     """
     docs = df.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit("")).alias("text"))
     sketched = checkpointed(sketch_documents(docs, width))
     able = sketched.where("id is not null and f1 is not null")
-    folds = able.groupBy("f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("n"))
-    lone = able.join(folds.where("n > 1").select("f1", "f2", "rep"), ["f1", "f2"], "left").withColumn("rep", F.coalesce("rep", "id"))
-    bucketed = lone.where("id = rep").select("id", F.explode("bands").alias("bucket"))
+    equal = able.groupBy("f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("n")).where("n > 1").drop("n")
+    copies = checkpointed(_salted_join(able.select("id", "f1", "f2"), equal, ["f1", "f2"]).where("id != rep"))
+    bucketed = able.join(copies, ["id", "f1", "f2"], "left_anti").select("id", F.explode("bands").alias("bucket"))
     leaders = bucketed.groupBy("bucket").agg(F.min("id").alias("lead"), F.max("id").alias("last")).where("lead < last").select("bucket", "lead")
-    members = checkpointed(_salted_join(bucketed, leaders, "bucket"))
+    members = checkpointed(_salted_join(bucketed, leaders, ["bucket"]))
     near_ids = members.select("id").distinct()
     sketches = checkpointed(able.join(near_ids, "id", "left_semi").select("id", "sketch", "n_shingles").dropDuplicates(["id", "sketch"]))
     texts = checkpointed(docs.join(near_ids, "id", "left_semi"))
-    first = (
+    tried = checkpointed(
         members.where("lead < id").groupBy("id", "lead").agg(F.count("*").alias("n"))
         .groupBy("id").agg(F.min_by("lead", F.struct(-F.col("n"), F.col("lead"))).alias("a")).select("a", F.col("id").alias("b"))
     )
-    links = checkpointed(verified(first, sketches, texts, width, threshold))
+    confirm = lambda pairs: checkpointed(verified(pairs, sketches, texts, width, threshold))
+    links, members = confirm(tried), members.select("id", "bucket")
     labels = components(links)
-    opened = _open_buckets(members.select("id", "bucket"), labels)
-    rest = checkpointed(verified(_cross_pairs(opened, sketches, threshold).join(first, ["a", "b"], "left_anti"), sketches, texts, width, threshold))
+    for _ in range(ROUNDS):
+        opened = checkpointed(_open_buckets(members, labels))
+        pairs = checkpointed(_nearest_pairs(opened, sketches, threshold).join(tried, ["a", "b"], "left_anti"))
+        found, tried = confirm(pairs), checkpointed(tried.union(pairs))
+        if found.isEmpty():
+            break
+        links = links.union(found)
+        labels = components(links)
+    opened = checkpointed(_open_buckets(members, labels))
+    rest = checkpointed(_remaining_links(opened, sketches, texts, width, threshold))
     if not rest.isEmpty():
         labels = components(links.union(rest))
-    folded = able.join(folds.where("n > 1").select("f1", "f2", "rep"), ["f1", "f2"]).where("id != rep").select(F.col("rep").alias("a"), F.col("id").alias("b"))
-    moved = labels.select(F.col("id").alias("a"), "label")
-    by_copy = folded.join(moved, "a", "left").select(F.col("b").alias("id"), F.coalesce("label", "a").alias("label"))
-    both = reduce(DataFrame.union, [labels.select("id", "label"), by_copy]).groupBy("id").agg(F.min("label").alias("label"))
+    moved = labels.select(F.col("id").alias("rep"), "label")
+    by_copy = copies.select("id", "rep").join(moved, "rep", "left").select("id", F.coalesce("label", "rep").alias("label"))
+    both = labels.select("id", "label").union(by_copy).groupBy("id").agg(F.min("label").alias("label"))
     done = sketched.select("id", "n_shingles").join(both, "id", "left")
     component = F.when(F.col("n_shingles") > 0, F.coalesce("label", "id")).otherwise(F.col("id"))
-    return done.select(
-        F.col("id").alias(id_col), "n_shingles", component.alias("component_id"), (component == F.col("id")).alias("_k")
-    ).select(id_col, "n_shingles", "component_id", F.coalesce("_k", F.lit(True)).alias("kept"))
+    return done.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("id"), F.lit(True)).alias("kept"))
 
 
 def drop_near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
