@@ -6,13 +6,10 @@ one's ``docs``. All but the last return the columns of ``documents``.
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netquantiles.llm.base import DOCUMENT_COLUMNS
+from netquantiles.llm.base import DOCUMENT_COLUMNS, checkpointed
 from netquantiles.llm.line_dedup import drop_common_lines
 from netquantiles.llm.mixing import mix_documents
 from netquantiles.llm.near_dup import drop_near_duplicates
@@ -64,9 +61,7 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Apply the stages to ``documents``; what lies between them is Parquet in the session's shared folder."""
-    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="nq-pipeline-")
-    docs, place = spark.read.parquet(f"{sf_dir}/documents.parquet"), f"{folder.rstrip('/')}/pipeline-{uuid.uuid4().hex}"
-    for name, stage in STAGES:
-        stage(spark, docs, sf_dir).write.parquet(f"{place}/{name}")
-        docs = spark.read.parquet(f"{place}/{name}")
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for _, stage in STAGES:
+        docs = checkpointed(stage(spark, docs, sf_dir))
     return docs
