@@ -12,6 +12,10 @@ from netquantiles.sources.tables import load
 from netquantiles.streaming.periodic import batch_periods, event_stream, run_available, stream_summary
 
 
+#: Files of one write may come in any order, so rows may be as late as the whole span.
+LATE = "40 days"
+
+
 def _folder(spark):
     import tempfile
 
@@ -19,34 +23,43 @@ def _folder(spark):
     return f"{shared.rstrip('/')}/stream-{uuid.uuid4().hex}"
 
 
+def _events(spark, sf_dir):
+    """events with an instant as ts: the table's timestamps have no zone, and watermarks need one."""
+    return load(spark, sf_dir, "events").select(
+        F.col("ts").cast("timestamp").alias("ts"), F.lit("all").alias("grp"), "value", F.col("event_id").alias("tie"), "user_id", "event_type"
+    )
+
+
+def _plain(df, *names):
+    """Instants back to timestamps without zone, as the table has them."""
+    return df.withColumns({n: F.col(n).cast("timestamp_ntz") for n in names or ("start",)})
+
+
 def _split_events(spark, sf_dir, files: int = 4):
     """events as files in time order plus one late mark that closes all windows."""
     folder = _folder(spark)
-    events = load(spark, sf_dir, "events").select("ts", F.lit("all").alias("grp"), "value", F.col("event_id").alias("tie"), "user_id", "event_type")
+    events = _events(spark, sf_dir)
     last = events.agg(F.max("ts").alias("ts"))
     events.repartitionByRange(files, "ts").write.parquet(f"{folder}/in")
-    mark = last.select((F.col("ts") + F.expr("interval 10 days")).alias("ts"), F.lit("mark").alias("grp"), F.lit(0.0).alias("value"), F.lit(-1).cast("long").alias("tie"), F.lit(-1).cast("long").alias("user_id"), F.lit("mark").alias("event_type"))
+    mark = last.select((F.col("ts") + F.expr("interval 100 days")).alias("ts"), F.lit("mark").alias("grp"), F.lit(0.0).alias("value"), F.lit(-1).cast("long").alias("tie"), F.lit(-1).cast("long").alias("user_id"), F.lit("mark").alias("event_type"))
     mark.coalesce(1).write.mode("append").parquet(f"{folder}/in")
     return folder, events.schema
 
 
-_DAILY = """SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n, count(DISTINCT user_id) AS users FROM events GROUP BY 1"""
-
-
 @query("stream_tumbling", "SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY ALL")
 def stream_tumbling(spark, sf_dir):
     folder, schema = _split_events(spark, sf_dir)
-    counted = event_stream(spark, f"{folder}/in", schema).withWatermark("ts", "2 days").groupBy(F.window("ts", "1 day"), "event_type").agg(F.count("*").alias("n"), F.sum("value").alias("total"))
+    counted = event_stream(spark, f"{folder}/in", schema).withWatermark("ts", LATE).groupBy(F.window("ts", "1 day"), "event_type").agg(F.count("*").alias("n"), F.sum("value").alias("total"))
     done = run_available(counted.select(F.col("window.start").alias("start"), "event_type", "n", "total"), f"{folder}/out", f"{folder}/state")
-    return done.where("event_type != 'mark'").withColumn("total", F.round("total", 4))
+    return _plain(done).where("event_type != 'mark'").withColumn("total", F.round("total", 4))
 
 
 @query("stream_sliding", "SELECT s AS start, count(*) AS n FROM (SELECT ts, unnest(range(0, 4)) AS i FROM events) e, LATERAL (SELECT time_bucket(INTERVAL '6 hours', ts) - i * INTERVAL '6 hours' AS s) GROUP BY s")
 def stream_sliding(spark, sf_dir):
     folder, schema = _split_events(spark, sf_dir)
-    stream = event_stream(spark, f"{folder}/in", schema).withWatermark("ts", "2 days")
+    stream = event_stream(spark, f"{folder}/in", schema).withWatermark("ts", LATE)
     counted = stream.groupBy(F.window("ts", "1 day", "6 hours"), "grp").agg(F.count("*").alias("n"))
-    return run_available(counted.select("grp", F.col("window.start").alias("start"), "n"), f"{folder}/out", f"{folder}/state").where("grp = 'all'").select("start", "n")
+    return _plain(run_available(counted.select("grp", F.col("window.start").alias("start"), "n"), f"{folder}/out", f"{folder}/state")).where("grp = 'all'").select("start", "n")
 
 
 @query("stream_session", """WITH marked AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) <= INTERVAL '2 hours' THEN 0 ELSE 1 END AS fresh FROM events),
@@ -54,16 +67,16 @@ numbered AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, fresh
 SELECT user_id, min(ts)::TIMESTAMP AS start, count(*) AS n FROM numbered GROUP BY user_id, no""")
 def stream_session(spark, sf_dir):
     folder, schema = _split_events(spark, sf_dir)
-    stream = event_stream(spark, f"{folder}/in", schema).withWatermark("ts", "2 days")
+    stream = event_stream(spark, f"{folder}/in", schema).withWatermark("ts", LATE)
     counted = stream.groupBy(F.session_window("ts", "2 hours"), "user_id").agg(F.count("*").alias("n"))
-    return run_available(counted.select("user_id", F.col("session_window.start").alias("start"), "n"), f"{folder}/out", f"{folder}/state").where("user_id >= 0")
+    return _plain(run_available(counted.select("user_id", F.col("session_window.start").alias("start"), "n"), f"{folder}/out", f"{folder}/state")).where("user_id >= 0")
 
 
 @query("stream_dedup", "SELECT count(*) AS n FROM events")
 def stream_dedup(spark, sf_dir):
     folder, schema = _split_events(spark, sf_dir)
-    load(spark, sf_dir, "events").select("ts", F.lit("all").alias("grp"), "value", F.col("event_id").alias("tie"), "user_id", "event_type").limit(500).coalesce(1).write.mode("append").parquet(f"{folder}/in")
-    stream = event_stream(spark, f"{folder}/in", schema, 100).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["tie"])
+    _events(spark, sf_dir).orderBy("tie").limit(500).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    stream = event_stream(spark, f"{folder}/in", schema, 100).withWatermark("ts", LATE).dropDuplicatesWithinWatermark(["tie"])
     return run_available(stream.select("grp", "tie"), f"{folder}/out", f"{folder}/state").where("grp = 'all'").agg(F.count("*").alias("n"))
 
 
@@ -72,17 +85,17 @@ def stream_daily_percentiles(spark, sf_dir):
     folder, schema = _split_events(spark, sf_dir)
     plan = Plan(0.05, n=400, k=4, boost=2.0)
     stream = event_stream(spark, f"{folder}/in", schema).select("ts", "grp", "value", "tie")
-    got = run_available(stream_summary(stream, plan, late="2 days"), f"{folder}/out", f"{folder}/state").where("grp = 'all'")
-    events = load(spark, sf_dir, "events").select("ts", F.lit("all").alias("grp"), "value", F.col("event_id").alias("tie"))
+    got = run_available(stream_summary(stream, plan, late=LATE), f"{folder}/out", f"{folder}/state").where("grp = 'all'")
+    events = _events(spark, sf_dir).select("ts", "grp", "value", "tie")
     sizes = got.select("start", "n", "phi", F.col("value").alias("answer"))
     ranked = events.withColumn("start", F.window("ts", "1 day")["start"]).join(F.broadcast(sizes), "start")
     counted = ranked.groupBy("start", "n", "phi").agg(F.count_if(F.col("value") < F.col("answer")).alias("below"), F.count_if(F.col("value") <= F.col("answer")).alias("upto"))
     target = F.col("phi") * F.col("n") / 100
     error = F.greatest(F.lit(0.0), F.col("below") - target, target - F.col("upto")) / F.col("n")
-    return counted.groupBy("start", "n").agg(F.count("*").alias("answers"), F.max(error).alias("worst")).select("start", "n", "answers", (F.col("worst") <= 0.25).alias("within"))
+    return _plain(counted.groupBy("start", "n").agg(F.count("*").alias("answers"), F.max(error).alias("worst"))).select("start", "n", "answers", (F.col("worst") <= 0.25).alias("within"))
 
 
-@query("stream_batch_twin", "WITH numbered AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, value, row_number() OVER (PARTITION BY date_trunc('day', ts) ORDER BY value, event_id) - 1 AS at, count(*) OVER (PARTITION BY date_trunc('day', ts)) AS n FROM events) SELECT 'all' AS grp, start, n, phi::INT AS phi, value FROM numbered, (VALUES (25), (50), (75)) t(phi) WHERE at = (phi * n) // 100")
+@query("stream_batch_twin", "WITH numbered AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, value, row_number() OVER (PARTITION BY date_trunc('day', ts) ORDER BY value, event_id) - 1 AS pos, count(*) OVER (PARTITION BY date_trunc('day', ts)) AS n FROM events) SELECT 'all' AS grp, start, n, phi::INT AS phi, value FROM numbered, (VALUES (25), (50), (75)) t(phi) WHERE pos = (phi * n) // 100")
 def stream_batch_twin(spark, sf_dir):
-    events = load(spark, sf_dir, "events").select("ts", F.lit("all").alias("grp"), "value", F.col("event_id").alias("tie"))
-    return batch_periods(events, percents=(25, 50, 75))
+    events = _events(spark, sf_dir).select("ts", "grp", "value", "tie")
+    return _plain(batch_periods(events, percents=(25, 50, 75)))
