@@ -53,7 +53,7 @@ def place_arcs(loads, n_shards: int, virtual_nodes: int, slack: float) -> dict[t
 
 
 def shard_documents(
-    df: DataFrame, id_col: str = "doc_id", text_col: str = "text", n_shards: int = 16, virtual_nodes: int = 64, slack: float = 0.003
+    df: DataFrame, id_col: str = "doc_id", text_col: str = "text", n_shards: int = 16, virtual_nodes: int = 64, slack: float = 0.0005
 ) -> DataFrame:
     """Assign every row a shard of near equal bytes and a gapless slot in it.
 
