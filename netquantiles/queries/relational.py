@@ -288,7 +288,7 @@ def map_of_counts(spark, sf_dir):
     return mapped.select("event_type", F.coalesce(F.try_element_at("m", F.lit(0).cast("long")), F.lit(0)).alias("even"), F.coalesce(F.try_element_at("m", F.lit(1).cast("long")), F.lit(0)).alias("odd"))
 
 
-@query("array_folds", "SELECT vec_id, round(list_sum(list_transform(embedding, x -> x::DOUBLE * x::DOUBLE)), 4) AS norm2 FROM embeddings")
+@query("array_folds", "SELECT vec_id, round(list_sum([x::DOUBLE * x::DOUBLE for x in embedding]), 4) AS norm2 FROM embeddings")
 def array_folds(spark, sf_dir):
     total = F.aggregate("embedding", F.lit(0.0), lambda acc, x: acc + x.cast("double") * x.cast("double"))
     return load(spark, sf_dir, "embeddings").select("vec_id", F.round(total, 4).alias("norm2"))
@@ -339,7 +339,7 @@ def summary_views(spark, sf_dir):
     return spark.sql("SELECT (SELECT count(*) FROM nq_entries) AS n_entries, n FROM nq_totals")
 
 
-@query("udaf_quartiles", "WITH n AS (SELECT event_type, value, row_number() OVER (PARTITION BY event_type ORDER BY value) - 1 AS at, count(*) OVER (PARTITION BY event_type) AS n FROM events) SELECT event_type, max(value) FILTER (WHERE at = 25 * n // 100) AS q25, max(value) FILTER (WHERE at = 50 * n // 100) AS q50, max(value) FILTER (WHERE at = 75 * n // 100) AS q75 FROM n GROUP BY 1")
+@query("udaf_quartiles", "WITH n AS (SELECT event_type, value, row_number() OVER (PARTITION BY event_type ORDER BY value) - 1 AS pos, count(*) OVER (PARTITION BY event_type) AS n FROM events) SELECT event_type, max(value) FILTER (WHERE pos = 25 * n // 100) AS q25, max(value) FILTER (WHERE pos = 50 * n // 100) AS q50, max(value) FILTER (WHERE pos = 75 * n // 100) AS q75 FROM n GROUP BY 1")
 def udaf_quartiles(spark, sf_dir):
     found = events(spark, sf_dir).groupBy("event_type").agg(sample_quantile_agg()("value").alias("q"))
     return found.select("event_type", *[F.col("q")[i].alias(f"q{p}") for i, p in enumerate((25, 50, 75))])
