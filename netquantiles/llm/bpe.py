@@ -15,6 +15,7 @@ from functools import lru_cache
 
 #: Unicode White_Space as a character class body.
 WHITE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
+WHITE_CHARS = "".join(map(chr, (*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)))
 #: Letters and numbers of Unicode 16, which the tokenizers library knows and Python 3.13 does not.
 UNICODE_16 = {
     "L": (

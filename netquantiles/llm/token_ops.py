@@ -51,7 +51,7 @@ def piece_prefix_counts(model: bpe.ByteBpe, pieces: list[str], known: dict[str,
         counts = known.get(piece)
         if counts is None:
             counts = known[piece] = model.prefix_counts(raw)
-        at, n_white = 0, len(piece) - len(piece.lstrip("\t\n\x0b\f\r \x85\xa0                　"))
+        at, n_white = 0, len(piece) - len(piece.lstrip(bpe.WHITE_CHARS))
         if n_white:
             run = (run[0], run[1] + piece[:n_white]) if run else (total, piece[:n_white])
             whole = model.prefix_counts(run[1].encode())
@@ -126,7 +126,7 @@ def prefix_token_counts(
 
 def tokens_of_prefix(prefix_counts, n_chars):
     """Tokens of the first ``n_chars`` code points, from stored counts (the whole text where it is shorter)."""
-    return F.element_at(prefix_counts, F.least(n_chars + 1, F.size(prefix_counts)))
+    return F.element_at(prefix_counts, F.least((F.lit(n_chars) + 1).cast("int"), F.size(prefix_counts)))
 
 
 def longest_prefix(prefix_counts, budget):

@@ -7,6 +7,7 @@ from netquantiles import _tokenizer_assets
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from netquantiles.llm import bpe
@@ -17,7 +18,7 @@ PATH = _tokenizer_assets.path("byte_bpe_50k.json")
 LIBRARY = Tokenizer.from_file(PATH)
 MODEL = bpe.load(open(PATH, encoding="utf-8").read())
 ODD = [
-    None, "", " ", "   ", "a  b   c", "don't we'll", "tabs\t\tand\n\n\nlines ", "<|endoftext|>", "x<|endoftext|>y <|endo", "日本語のテキスト", "😀😀 é", "123 456",
+    None, "", " ", "   ", "a  b   c", "don't we'll", "tabs\t\tand\n\n\nlines ", "wide\u3000\u2003\u2003 gap\u00a0\u00a0", "<|endoftext|>", "x<|endoftext|>y <|endo", "日本語のテキスト", "😀😀 é", "123 456",
     "aaaaaaaaaaaaaaaaaaaaaaaaa", "=" * 70, "\x1c\x85\xa0  x", " lead", "trail ", "\r\n\r\n", "ß" * 9, "𐐀𐐁 ᲊ\U00010D4A", "a" * 3000 + " " * 40 + "b" * 10,
 ]
 
@@ -99,7 +100,7 @@ def test_whole_table_matches_the_library(spark):
 def test_round_trip_and_odd_rows(spark):
     rows = [(i, t) for i, t in enumerate(ODD)] + [(None, "no id"), (3, "same id"), (3, "same id")]
     random.Random(1).shuffle(rows)
-    df = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("ids", spark.range(1).limit(1).count() and __import__("pyspark.sql.functions", fromlist=["lit"]).lit("clash"))
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("ids", F.lit("clash"))
     got = bpe_encode_decode(df).collect()
     assert len(got) == len(rows)
     assert sorted(r["decoded"] for r in got) == sorted(t or "" for _, t in rows)
