@@ -10,6 +10,30 @@ from pyspark.sql import functions as F
 MAX_BOUNDARIES = 4_000_000
 
 
+def piece_of(key, value, marks: dict):
+    """The number of ``marks[key]`` (sorted, few) below a value, by binary search in an Arrow function."""
+    sorted_marks = {k: np.asarray(v, float) for k, v in marks.items()}
+
+    @F.arrow_udf("int")
+    def place(keys: pa.Array, values: pa.Array) -> pa.Array:
+        codes = keys.dictionary_encode()
+        numbers, at = codes.indices.to_numpy(zero_copy_only=False), values.to_numpy(zero_copy_only=False)
+        out = np.zeros(len(at), np.int32)
+        for i, k in enumerate(codes.dictionary.to_pylist()):
+            own = numbers == i
+            out[own] = np.searchsorted(sorted_marks.get(k, np.zeros(0)), at[own], "left")
+        return pa.array(out)
+
+    return place(key, value)
+
+
+def quantile_marks(rows: DataFrame, pieces: int, key: str = "grp") -> dict:
+    """Approximate marks that cut each key's values into ``pieces`` of like size: one combining sketch aggregate,
+    and pieces - 1 numbers a key on the driver."""
+    cuts = F.percentile_approx("value", F.lit([i / pieces for i in range(1, pieces)]), F.lit(10 * pieces))
+    return {r[key]: sorted(set(r["cuts"] or ())) for r in rows.groupBy(key).agg(cuts.alias("cuts")).collect()}
+
+
 def gap_counts(rows: DataFrame, boundaries: dict, key: str = "grp") -> DataFrame:
     """(key, side, gap, n): how many values of each key lie in each gap of its boundaries.
 

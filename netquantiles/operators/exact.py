@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from netquantiles.functions.gaps import piece_of, quantile_marks
 from netquantiles.operators.ranks import percent_targets
 
 
@@ -20,8 +21,7 @@ def exact_quantiles(rows: DataFrame, percents=range(1, 100)) -> DataFrame:
 def exact_quantiles_selected(rows: DataFrame, percents=range(1, 100), pieces: int = 1000) -> DataFrame:
     """The same without numbering everything: approximate marks cut the values into pieces, pieces are counted, and
     only those that hold a target are numbered, spread over as many tasks. For ungrouped data of any size."""
-    marks = rows.groupBy("grp").agg(F.percentile_approx("value", F.lit([i / pieces for i in range(1, pieces)]), F.lit(10 * pieces)).alias("marks"))
-    placed = rows.select("grp", "value", "tie").join(F.broadcast(marks), "grp").withColumn("piece", F.size(F.filter("marks", lambda m: m < F.col("value")))).drop("marks")
+    placed = rows.select("grp", "value", "tie").withColumn("piece", piece_of(F.col("grp"), F.col("value"), quantile_marks(rows, pieces)))
     counts = placed.groupBy("grp", "piece").agg(F.count("*").alias("n"))
     ahead = Window.partitionBy("grp").orderBy("piece").rowsBetween(Window.unboundedPreceding, -1)
     spans = counts.withColumn("first", F.coalesce(F.sum("n").over(ahead), F.lit(0)))

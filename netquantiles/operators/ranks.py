@@ -10,6 +10,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from netquantiles.functions.gaps import piece_of, quantile_marks
+
 ORDER = ("value", "tie", "sample_id")
 
 
@@ -32,9 +34,7 @@ def sweep(entries: DataFrame, two_level: bool = False, pieces: int = 64) -> Data
         run = Window.partitionBy("grp").orderBy(*ORDER).rowsBetween(Window.unboundedPreceding, -1)
         summed = rows.withColumns({"ranks": F.coalesce(F.sum("rise").over(run), F.lit(0.0)), "extra": F.coalesce(F.sum("bonus").over(run), F.lit(0.0))})
     else:
-        cuts = F.percentile_approx("value", F.lit([i / pieces for i in range(1, pieces)]), F.lit(100 * pieces))
-        marks = rows.groupBy("grp").agg(cuts.alias("cuts"))
-        placed = rows.join(F.broadcast(marks), "grp").withColumn("piece", F.size(F.filter("cuts", lambda c: c < F.col("value")))).drop("cuts")
+        placed = rows.withColumn("piece", piece_of(F.col("grp"), F.col("value"), quantile_marks(entries, pieces)))
         totals = placed.groupBy("grp", "piece").agg(F.sum("rise").alias("all_rise"), F.sum("bonus").alias("all_bonus"))
         ahead = Window.partitionBy("grp").orderBy("piece").rowsBetween(Window.unboundedPreceding, -1)
         offsets = totals.select(

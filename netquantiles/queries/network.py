@@ -19,7 +19,7 @@ from netquantiles.plans.partitioner import contract, given_parts, partition_tree
 from netquantiles.plans.rates import Plan, node_rates, node_sizes
 from netquantiles.queries.registry import entries_sql, lineitem_sql, orders_sql, query, rates_sql, u32
 from netquantiles.sources import topology as T
-from netquantiles.sources.tables import Orders, by_hash, by_value, lineitem_prices, lineitem_tie, load, readings
+from netquantiles.sources.tables import Orders, by_hash, by_value, dealt, lineitem_prices, lineitem_tie, load, readings
 from netquantiles.workloads.grid import RUNS, run_grid, run_method
 
 K = 256
@@ -250,8 +250,8 @@ _NATION = "SELECT 'all' AS grp, s_nationkey::BIGINT AS node, round(l_extendedpri
 
 
 def nations(spark, sf_dir):
-    items = load(spark, sf_dir, "lineitem").join(F.broadcast(load(spark, sf_dir, "supplier")), F.col("l_suppkey") == F.col("s_suppkey"))
-    return readings(items, F.round(F.col("l_extendedprice") * 100), F.col("s_nationkey"), lineitem_tie())
+    items = dealt(load(spark, sf_dir, "lineitem")).join(F.broadcast(load(spark, sf_dir, "supplier")), F.col("l_suppkey") == F.col("s_suppkey"))
+    return readings(items, F.round(F.col("l_extendedprice") * 100), F.col("s_nationkey"), lineitem_tie()).persist()
 
 
 @query("clustered_ranks", f"WITH {entries_sql(_NATION, 0.05)} SELECT sample_id AS component, tie, rhat::BIGINT AS rank FROM entries")

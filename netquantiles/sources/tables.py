@@ -7,6 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from netquantiles.functions.gaps import piece_of, quantile_marks
 from netquantiles.functions.uniform import SPAN, hash_key, uniform32
 from netquantiles.schema import EVERY
 
@@ -55,13 +56,19 @@ def by_zipf(tie: Column, k: int, seed: int = 9) -> Column:
 def by_value(df: DataFrame, value: str, tie: Column, k: int, jitter: float = 0.1, seed: int = 13, cells: int = 1000) -> DataFrame:
     """``df`` with ``node``: nearby nodes hold similar values, as sensors on terrain do.
 
-    The place of a value is its position among ``cells`` quantile marks (one sketch aggregate, broadcast as one row)
-    plus a hashed jitter; positions times k give nodes along a line that a topology lays out in space.
+    The place of a value is its position among ``cells`` quantile marks plus a hashed jitter; positions times k give
+    nodes along a line that a topology lays out in space.
     """
-    marks = df.agg(F.percentile_approx(value, F.lit([i / cells for i in range(1, cells)]), F.lit(10 * cells)).alias("_marks"))
-    place = F.size(F.filter("_marks", lambda m: m < F.col(value))) / F.lit(float(cells))
+    number = F.col(value).cast("double")
+    marks = quantile_marks(df.select(F.lit(EVERY).alias("grp"), number.alias("value")), cells)
+    place = piece_of(F.lit(EVERY), number, marks) / F.lit(float(cells))
     mixed = place * (1 - jitter) + uniform32(tie, seed) / F.lit(float(SPAN)) * jitter
-    return df.crossJoin(F.broadcast(marks)).withColumn("node", F.least(F.floor(mixed * k), F.lit(k - 1)).cast("long")).drop("_marks")
+    return df.withColumn("node", F.least(F.floor(mixed * k), F.lit(k - 1)).cast("long"))
+
+
+def dealt(df: DataFrame) -> DataFrame:
+    """A table dealt over all cores before costly columns are worked out, where it comes from one or few files."""
+    return df.repartition(df.sparkSession.sparkContext.defaultParallelism)
 
 
 def by_split() -> Column:
@@ -103,4 +110,7 @@ class Orders:
 
 
 def lineitem_prices(spark: SparkSession, sf_dir: str, node: Column | None = None, grp: Column | None = None) -> DataFrame:
-    return readings(load(spark, sf_dir, "lineitem"), F.round(F.col("l_extendedprice") * 100), F.col("l_suppkey") if node is None else node, lineitem_tie(), grp)
+    """Prices in cents with md5 keys, kept: several passes follow. Where keys come straight from many files, reading
+    them again is cheaper than keeping them."""
+    rows = readings(dealt(load(spark, sf_dir, "lineitem")), F.round(F.col("l_extendedprice") * 100), F.col("l_suppkey") if node is None else node, lineitem_tie(), grp)
+    return rows.persist()
