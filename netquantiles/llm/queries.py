@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netquantiles.llm.base import read_table
+from netquantiles.llm.base import read_table, spread
 from netquantiles.llm.html_text import extract_pages
 from netquantiles.llm.line_dedup import drop_common_lines
 from netquantiles.llm.media import media_columns
@@ -18,7 +18,7 @@ from netquantiles.llm.toxicity import toxicity_scores
 
 
 def op1_prefix_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    counts = prefix_token_counts(read_table(spark, sf_dir, "documents"))
+    counts = prefix_token_counts(spread(read_table(spark, sf_dir, "documents").select("doc_id", "text")))
     return counts.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 1024).alias("over_limit"), "fit_chars")
 
 
@@ -30,11 +30,11 @@ def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_minhash_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(read_table(spark, sf_dir, "documents"), width=2, threshold=80)
+    return near_duplicates(spread(read_table(spark, sf_dir, "documents").select("doc_id", "text")), width=2, threshold=80)
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
+    docs = spread(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return toxicity_scores(docs, read_table(spark, sf_dir, "labels").select("doc_id", "toxic"))
 
 
@@ -44,7 +44,7 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_wav_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return media_columns(read_table(spark, sf_dir, "documents"), digest=True)
+    return media_columns(spread(read_table(spark, sf_dir, "documents").select("doc_id", "text")), digest=True)
 
 
 def op7_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -58,7 +58,7 @@ def op8_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return bpe_encode_decode(read_table(spark, sf_dir, "documents"), digest=True)
+    return bpe_encode_decode(spread(read_table(spark, sf_dir, "documents").select("doc_id", "text")), digest=True)
 
 
 def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
