@@ -173,6 +173,15 @@ def flat_percentiles_lineitem(spark, sf_dir):
     return flat_summary(lineitem_prices(spark, sf_dir), Plan(0.02), strategy="bucket").quantiles()
 
 
+_TIES_SQL = lineitem_sql().replace("round(l_extendedprice * 100) AS value", "l_quantity AS value")
+
+
+@query("flat_percentiles_quantity_ties", f"{_flat(_TIES_SQL)}, {ERRORS_SQL} SELECT phi, value, error FROM errors")
+def flat_percentiles_quantity_ties(spark, sf_dir):
+    rows = readings(load(spark, sf_dir, "lineitem"), F.col("l_quantity"), F.col("l_suppkey"), lineitem_tie())
+    return quantile_errors(flat_summary(rows, PLAN).quantiles(), rows).select("phi", "value", "error")
+
+
 @query("flat_percentiles_grouped", f"{_flat(lineitem_sql(grp='l_returnflag'))} SELECT * FROM answers")
 def flat_percentiles_grouped(spark, sf_dir):
     return flat_summary(lineitem_prices(spark, sf_dir, grp=F.col("l_returnflag")), PLAN).quantiles()
@@ -342,6 +351,12 @@ def _lengths(name, table, grp, value, tie, node, sql_grp, sql_value, sql_tie, sq
 
 _c, _none = F.col, lambda: None
 _lengths("documents_length_percentiles", "documents", lambda: _c("lang"), lambda: _c("n_chars"), lambda: _c("doc_id"), lambda: F.lit(0), "lang", "n_chars", "doc_id", "0")
+@query("quality_length_percentiles", exact_sql("SELECT quality::VARCHAR AS grp, 0 AS node, n_chars::DOUBLE AS value, doc_id AS tie FROM documents JOIN labels USING (doc_id) WHERE n_chars IS NOT NULL"))
+def quality_length_percentiles(spark, sf_dir):
+    met = load(spark, sf_dir, "documents").select("doc_id", "n_chars").join(load(spark, sf_dir, "labels"), "doc_id")
+    return exact_quantiles(readings(met, F.col("n_chars"), F.lit(0), F.col("doc_id"), F.col("quality")))
+
+
 _lengths("pages_length_percentiles", "pages", _none, lambda: F.char_length("html"), lambda: _c("page_id"), lambda: F.lit(0), "'all'", "length(html)", "page_id", "0")
 _lengths("turn_length_percentiles", "conversations", lambda: _c("role"), lambda: F.char_length("text"), lambda: _c("conv_id") * 1000 + _c("turn"), lambda: F.lit(0), "role", "length(text)", "conv_id * 1000 + turn", "0")
 _lengths("benchmark_length_percentiles", "benchmark", _none, lambda: F.char_length("text"), lambda: _c("item_id"), lambda: F.lit(0), "'all'", "length(text)", "item_id", "0")
