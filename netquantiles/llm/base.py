@@ -48,6 +48,14 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(place)
 
 
+def clear_tables(spark: SparkSession) -> bool:
+    """Delete the tables that ``checkpointed`` has written for this application; call it when no result of theirs is
+    needed any more. Returns whether there were any."""
+    context = spark.sparkContext
+    path = context._jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark)}/nq-{context.applicationId}")
+    return bool(path.getFileSystem(context._jsc.hadoopConfiguration()).delete(path, True))
+
+
 def word_count(text):
     """Number of maximal runs of characters other than ``SPACES``; null counts as no word."""
     return F.coalesce(F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("long")

@@ -155,6 +155,14 @@ def test_components_follow_long_paths(spark):
     assert got == {**{i: 100 for i in range(100, 141)}, 7: 7, 8: 7, 9: 7}
 
 
+def test_written_tables_can_be_cleared(spark):
+    from netquantiles.llm.base import checkpointed, clear_tables
+
+    kept = checkpointed(spark.range(10))
+    assert kept.count() == 10
+    assert clear_tables(spark) and not clear_tables(spark)
+
+
 # -- toxicity --------------------------------------------------------------------------------------------------
 
 
