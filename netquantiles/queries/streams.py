@@ -83,7 +83,8 @@ def stream_dedup(spark, sf_dir):
 @query("stream_daily_percentiles", "SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n, 99::BIGINT AS answers, true AS within FROM events GROUP BY 1")
 def stream_daily_percentiles(spark, sf_dir):
     folder, schema = _split_events(spark, sf_dir)
-    plan = Plan(0.05, n=400, k=4, boost=2.0)
+    days = 30  # hints need be right within a constant factor only: values a day, and micro-batches
+    plan = Plan(0.05, n=max(1, _events(spark, sf_dir).count() // days), k=4, boost=2.0)
     stream = event_stream(spark, f"{folder}/in", schema).select("ts", "grp", "value", "tie")
     got = run_available(stream_summary(stream, plan, late=LATE), f"{folder}/out", f"{folder}/state").where("grp = 'all'")
     events = _events(spark, sf_dir).select("ts", "grp", "value", "tie")
