@@ -46,7 +46,7 @@ def stream_summary(events: DataFrame, plan: Plan, every: str = "1 day", late: st
     if plan.n is None or plan.k is None:
         raise ValueError("a stream needs hints for n and k")
     rate = min(1.0, plan.boost * plan.k**0.5 / (plan.eps * plan.n), plan.boost / (plan.eps**2 * plan.n))
-    limit, batch_names = plan.n / plan.k**0.5, "name"
+    limit = plan.n / plan.k**0.5
 
     def update(key, frames, state):
         held, names = pickle.loads(state.get[0]) if state.exists else ([], 0)
