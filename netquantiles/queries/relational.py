@@ -8,12 +8,13 @@ import uuid
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from netquantiles.functions.gaps import MAX_BOUNDARIES, piece_of
 from netquantiles.functions.surface import quantiles_sql, register_functions, register_views, sample_quantile_agg
 from netquantiles.functions.uniform import uniform32
-from netquantiles.operators.flat import flat_summary
+from netquantiles.operators.flat import draw, flat_summary
 from netquantiles.plans.rates import Plan, node_rates, node_sizes
 from netquantiles.queries.registry import RANKED_SQL, answers_sql, entries_sql, lineitem_sql, orders_sql, query, rates_sql, u32
-from netquantiles.sources.tables import Orders, lineitem_prices, load
+from netquantiles.sources.tables import Orders, by_hash, lineitem_prices, load, readings
 
 ORDERS = Orders()
 
@@ -64,6 +65,14 @@ def summary_roundtrip(spark, sf_dir):
     return spark.read.parquet(folder).where("period = 3").select("sample_id", "tie", "rhat")
 
 
+@query("summary_roundtrip_whole", f"WITH {entries_sql(orders_sql(), 0.05)} SELECT sample_id, tie, rhat FROM entries")
+def summary_roundtrip_whole(spark, sf_dir):
+    folder = _folder(spark, "summary")
+    entries = flat_summary(ORDERS(spark, sf_dir), Plan(0.05)).entries
+    entries.withColumn("period", F.col("sample_id") % 8).write.partitionBy("period").parquet(folder)
+    return spark.read.parquet(folder).select("sample_id", "tie", "rhat")
+
+
 @query("filter_between_prices", "SELECT o_orderkey, o_totalprice FROM orders WHERE o_totalprice BETWEEN 100000 AND 200000 AND o_orderpriority IN ('1-URGENT', '2-HIGH')")
 def filter_between_prices(spark, sf_dir):
     return orders(spark, sf_dir).where(F.col("o_totalprice").between(100000, 200000) & F.col("o_orderpriority").isin("1-URGENT", "2-HIGH")).select("o_orderkey", "o_totalprice")
@@ -87,6 +96,13 @@ def join_rate_plan(spark, sf_dir):
     return rows.where("tie % 50 = 0").join(F.broadcast(rates), ["grp", "node"]).select("tie", "p")
 
 
+@query("join_rate_plan_whole", f"WITH {rates_sql(lineitem_sql(), 0.01)} SELECT tie, round(p, 12) AS p FROM readings JOIN rates USING (grp, node)")
+def join_rate_plan_whole(spark, sf_dir):
+    rows = lineitem_prices(spark, sf_dir)
+    rates = node_rates(node_sizes(rows), Plan(0.01)).select("grp", "node", F.round("p", 12).alias("p"))
+    return rows.join(F.broadcast(rates), ["grp", "node"]).select("tie", "p")
+
+
 @query("join_orders_customer", "SELECT c_mktsegment, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
 def join_orders_customer(spark, sf_dir):
     met = orders(spark, sf_dir).hint("merge").join(customer(spark, sf_dir), F.col("o_custkey") == F.col("c_custkey"))
@@ -121,6 +137,34 @@ def asof_predecessor(spark, sf_dir):
     return rows.where("event_id % 7 = 1").join(before.where("before is not null"), "value").select("event_id", "before")
 
 
+def predecessors(rows, plan):
+    """(tie, before) of every reading: the greatest strictly smaller value of its group that the plan draws, or null.
+
+    The drawn values, about sqrt(k)/eps of them, are broadcast under a size check; nothing else is shuffled.
+    """
+    drawn = draw(rows, node_rates(node_sizes(rows), plan), plan).select("grp", "value").distinct()
+    held = drawn.limit(MAX_BOUNDARIES + 1).collect()
+    if len(held) > MAX_BOUNDARIES:
+        raise ValueError(f"over {MAX_BOUNDARIES} drawn values are too many to broadcast; ask for a larger eps")
+    marks: dict = {}
+    for r in held:
+        marks.setdefault(r["grp"], []).append(r["value"])
+    marks = {g: sorted(v) for g, v in marks.items()}
+    ranked = drawn.sparkSession.createDataFrame([(g, i + 1, v) for g, m in marks.items() for i, v in enumerate(m)], "grp string, below int, before double")
+    counted = rows.select("grp", "tie", piece_of(F.col("grp"), F.col("value"), marks).alias("below"))
+    return counted.join(F.broadcast(ranked), ["grp", "below"], "left").select("tie", "before")
+
+
+EVENTS_SQL = f"SELECT 'all' AS grp, {u32(chr(39) + '7:' + chr(39) + ' || event_id')} % 64 AS node, value, event_id AS tie FROM events WHERE value IS NOT NULL AND NOT isnan(value)"
+
+
+@query("asof_predecessor_whole", f"WITH {entries_sql(EVENTS_SQL, 0.05)} SELECT r.tie AS event_id, e.value AS before FROM readings r ASOF LEFT JOIN entries e ON r.value > e.value")
+def asof_predecessor_whole(spark, sf_dir):
+    tie = F.col("event_id")
+    rows = readings(events(spark, sf_dir), F.col("value"), by_hash(tie, 64), tie)
+    return predecessors(rows, Plan(0.05)).select(F.col("tie").alias("event_id"), "before")
+
+
 @query("asof_by_time", "SELECT o.event_id, max(s.ts) AS last_seen FROM events o JOIN events s ON s.user_id = o.user_id AND s.event_type = 'click' AND s.ts <= o.ts WHERE o.event_type = 'purchase' GROUP BY 1")
 def asof_by_time(spark, sf_dir):
     order = Window.partitionBy("user_id").orderBy("ts").rangeBetween(Window.unboundedPreceding, Window.currentRow)

@@ -5,7 +5,10 @@ import decimal
 
 import pytest
 
+from netquantiles.operators.flat import draw
+from netquantiles.plans.rates import Plan, node_rates, node_sizes
 from netquantiles.queries import ORACLES, QUERIES
+from netquantiles.queries.relational import predecessors
 from tests.conftest import SMALL
 
 CHOSEN = [
@@ -37,6 +40,31 @@ def test_query_matches_sql(spark, duck, name):
     assert got == want
 
 
+@pytest.mark.parametrize("name", ["join_rate_plan_whole", "asof_predecessor_whole", "summary_roundtrip_whole"])
+def test_whole_query_matches_sql(spark, duck, name):
+    test_query_matches_sql(spark, duck, name)
+
+
+def test_whole_queries_answer_every_row(spark):
+    rows = lambda name: QUERIES[name](spark, SMALL).collect()
+    lineitem = spark.read.parquet(f"{SMALL}/lineitem.parquet")
+    rated = rows("join_rate_plan_whole")
+    assert len(rated) == lineitem.where("l_extendedprice is not null").count() and all(0 < r["p"] <= 1 for r in rated)
+    assert {r["sample_id"] % 8 for r in rows("summary_roundtrip_whole")} == set(range(8))
+    assert len(rows("asof_predecessor_whole")) == spark.read.parquet(f"{SMALL}/events.parquet").where("value is not null").count()
+
+
+def test_predecessors_by_brute_force(spark):
+    values = [5.0, 1.0, 1.0, 3.0, 3.0, 3.0, 8.0, 2.0, 2.0, 9.0] * 30
+    table = [(g, i % 4, v + (i % 3), 1000 * len(g) + i) for g in ("a", "bb") for i, v in enumerate(values)]
+    rows = spark.createDataFrame(table, "grp string, node long, value double, tie long")
+    plan = Plan(0.3)
+    drawn = {(r["grp"], r["value"]) for r in draw(rows, node_rates(node_sizes(rows), plan), plan).collect()}
+    want = {tie: max((v for h, v in drawn if h == g and v < value), default=None) for g, _, value, tie in table}
+    got = predecessors(rows, plan).collect()
+    assert 0 < len(drawn) and len(got) == len(table) and {r["tie"]: r["before"] for r in got} == want
+
+
 def test_registry_is_wired():
     import __spark_entry__ as entry
 
