@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import lru_cache
 
 import numpy as np
@@ -22,6 +23,9 @@ LEVEL = 3
 BANDS = ((200, 0.25, 0.95), (500, 0.25, 0.82), (1000, 0.25, 0.74), (4000, 0.22, 0.72), (40_000, 0.17, 0.72))
 #: Chunk length in bytes, the band of a full chunk, and the largest share of chunks outside it.
 CHUNK, CHUNK_BAND, CHUNK_SHARE = 4096, (0.17, 0.74), 0.25
+#: So many chunks may be outside at most, however long the text; the least chunk of shorter texts, each
+#: the start of a band above.
+MOST_BAD, SHORT_CHUNKS = 2, (1000, 500, 200)
 
 FIELDS = {
     "n_words": pa.int64(),
@@ -67,21 +71,39 @@ def repeated_words(words: list[bytes], window: int = WINDOW) -> int:
     return int((np.cumsum(steps)[:-1] > 0).sum())
 
 
+def chunk_ranges(n: int) -> list[tuple[int, int]]:
+    """The chunks of a text of ``n`` bytes, which cover it to its last byte.
+
+    Long texts: full chunks and the rest; a rest too short for a band is read as the end of the last ``CHUNK`` bytes.
+    Shorter ones: two or more like parts. Below 400 bytes the whole text is all there is to judge.
+    """
+    if n < CHUNK:
+        parts = next((n // least for least in SHORT_CHUNKS if n >= 2 * least), 0)
+        return [(i * n // parts, (i + 1) * n // parts) for i in range(parts)]
+    ranges = [(i, i + CHUNK) for i in range(0, n - CHUNK + 1, CHUNK)]
+    if rest := n % CHUNK:
+        ranges.append((n - (rest if rest >= BANDS[0][0] else CHUNK), n))
+    return ranges
+
+
+def band(n: int) -> tuple[float, float]:
+    """The lowest and highest ratio of ``n`` bytes that is kept."""
+    return next(((low, high) for least, low, high in reversed(BANDS) if n >= least), (0.0, math.inf))
+
+
 def compression_verdict(raw: bytes) -> tuple[float, int, int, bool]:
-    """Whole-text ratio, chunks outside their band, full chunks, and whether both stay within limits."""
+    """Whole-text ratio, chunks outside their band, chunks, and whether both stay within limits."""
     if not raw:
         return 0.0, 0, 0, True
     squeeze = _compressor().compress
     ratio = len(squeeze(raw)) / len(raw)
-    fits = True
-    for least, low, high in reversed(BANDS):
-        if len(raw) >= least:
-            fits = low <= ratio <= high
-            break
-    chunks = range(0, len(raw) - CHUNK + 1, CHUNK)
-    low, high = CHUNK_BAND[0] * CHUNK, CHUNK_BAND[1] * CHUNK
-    bad = sum(not low <= len(squeeze(raw[i : i + CHUNK])) <= high for i in chunks)
-    return ratio, bad, len(chunks), fits and bad <= CHUNK_SHARE * len(chunks)
+    low, high = band(len(raw))
+    fits = low <= ratio <= high
+    ranges, bad = chunk_ranges(len(raw)), 0
+    for start, stop in ranges:
+        low, high = CHUNK_BAND if stop - start == CHUNK else band(stop - start)
+        bad += not low * (stop - start) <= len(squeeze(raw[start:stop])) <= high * (stop - start)
+    return ratio, bad, len(ranges), fits and bad <= min(MOST_BAD, CHUNK_SHARE * len(ranges))
 
 
 def judge(text: str) -> tuple:
@@ -106,7 +128,7 @@ def quality_rules(df: DataFrame, text_col: str = "text", out: str = "quality") -
 
     ``base_failed``: fewer than 20 words, or over 30 % of the words in repeated 8-word windows. ``kept`` needs that
     to pass and the compression ratios to lie in the band of the text's length: low ratios mean repetition, high
-    ones text that does not compress. Whole texts are judged, of any length; a null or empty text has no words and
+    ones text that does not compress. Of any text the whole and its chunks up to the last byte are judged; a null or empty text has no words and
     fails. Rows keep their number and other columns; an older column named ``out`` is replaced. No shuffle.
     """
 

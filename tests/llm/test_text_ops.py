@@ -21,7 +21,7 @@ from netquantiles.llm.line_dedup import drop_common_lines
 from netquantiles.llm.media import fingerprints, media_columns
 from netquantiles.llm.mixing import WEIGHTS, mix_documents, mix_plan, source_rates
 from netquantiles.llm.near_dup import components, drop_near_duplicates, near_duplicates, shingle_set, similarity_sketches
-from netquantiles.llm.quality import judge, keep_good, repeated_words
+from netquantiles.llm.quality import chunk_ranges, compression_verdict, judge, keep_good, repeated_words
 from netquantiles.llm.sharding import place_arcs, shard_documents
 from netquantiles.llm.toxicity import TwoClassModel, fit_logistic, toxicity_scores
 from tests.conftest import SMALL
@@ -235,6 +235,24 @@ def test_compression_bands():
     assert judge(prose)[-1] and not judge(noise)[-1] and not judge(listing)[-1]
 
 
+def test_every_byte_lies_in_a_chunk():
+    rnd = random.Random(2)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
+    prose = " ".join("".join(rnd.choice(["th", "er", "on", "an", "re", "he", "in", "ed"]) for _ in range(rnd.randint(1, 4))) for _ in range(30_000)).encode()
+    noise = "".join(rnd.choice(letters) for _ in range(20_000)).encode()
+    phrase = b"all of the same words " * 200
+    for n in [*range(0, 9000, 37), 4095, 4096, 4097, 40_000]:
+        covered = sorted({i for start, stop in chunk_ranges(n) for i in range(start, stop)})
+        assert covered == (list(range(n)) if n >= 400 else [])
+    fits = lambda raw: compression_verdict(raw)[-1]
+    assert fits(prose[:4096]) and fits(prose[:8000]) and fits(prose[:4200]) and fits(prose[:3000]) and fits(prose[:1200])
+    assert not fits(prose[:4096] + noise[:4000]) and not fits(prose[:4096] + phrase[:2500])
+    assert not fits(prose[:1500] + phrase[:1500])
+    long = bytearray(prose[: 40 * 4096])
+    long[5 * 4096 : 9 * 4096] = noise[: 4 * 4096]
+    assert fits(prose[: 40 * 4096]) and not fits(bytes(long))
+
+
 def test_quality_of_odd_rows(spark, odd):
     kept = keep_good(odd)
     assert kept.columns == odd.columns and kept.count() == 0
