@@ -201,6 +201,40 @@ def test_rare_words_cost_both_classes_alike():
     assert a > 0 > b
 
 
+def pair_model(docs):
+    pairs, counts, befores = defaultdict(lambda: [0, 0]), defaultdict(lambda: [0, 0]), defaultdict(lambda: [0] * 4)
+    for text, y in docs:
+        words = text.split()
+        for pair in set(zip(["", *words], words)):
+            pairs[pair][y] += 1
+    for (b, w), c in pairs.items():
+        for y in (0, 1):
+            counts[w][y] += c[y] > 0
+            befores[b][y] += c[y]
+            befores[b][2 + y] += c[y] > 0
+    return TwoClassModel(counts, pairs, befores), pairs, befores
+
+
+def test_pairs_of_ordinary_words_tell_classes_apart():
+    rnd = random.Random(4)
+    names = "red old big new hot sea sun day cup hat".split()
+    # both classes use the same words equally often; only what follows what differs
+    ordinary = lambda: " ".join(f"{a} {b}" for a, b in ((names[i], names[(i + 1) % 10]) for i in rnd.choices(range(10), k=12)))
+    toxic = lambda: " ".join(f"{a} {b}" for a, b in ((names[i], names[(i + 3) % 10]) for i in rnd.choices(range(10), k=12)))
+    model, pairs, befores = pair_model([(f(), y) for y, f in enumerate((ordinary, toxic)) for _ in range(200)])
+    wholes = [[model.evidence(f())[0] for _ in range(20)] for f in (ordinary, toxic)]
+    assert max(wholes[0]) < 0 < min(wholes[1])
+    text = "red sea old cup unseen red new big"
+    want, words = 0.0, text.split()
+    for b, w in zip(["", *words], words):  # interpolated by the definition
+        p = []
+        for y, alone in enumerate(map(math.exp, model.logs(w))):
+            total, kinds = befores[b][y] if b in befores else 0, befores[b][2 + y] if b in befores else 0
+            p.append(max(pairs.get((b, w), (0, 0))[y] - 1, 0) / total + kinds / total * alone if total else alone)
+        want += math.log(p[1] / p[0])
+    assert abs(model.evidence(text)[0] - want / len(words)) < 1e-9
+
+
 # -- quality ---------------------------------------------------------------------------------------------------
 
 
