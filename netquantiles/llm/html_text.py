@@ -32,6 +32,11 @@ FRAME_NAMES = frozenset(
 BODY_TAGS = frozenset("article main".split())
 BODY_NAMES = frozenset("article articlebody content entry main post story".split())
 
+#: What may lie in a head; any other start tag ends one whose end tag is left out.
+HEAD_TAGS = frozenset("head html title base basefont bgsound link meta noframes noscript script style template".split())
+#: Blocks that belong to an unclosed select or datalist; any other ends it.
+LIST_TAGS = frozenset("optgroup option hr legend".split())
+
 _TAG = re.compile(r"""<(/?)([a-zA-Z][^\s/>]*+)((?:[^>"']|"[^"]*"|'[^']*')*+)>""")
 _LOOSE_TAG = re.compile(r"<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)>")
 _ATTRIBUTE = re.compile(r"""(class|id|role|hidden|style|data-keep)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+)))?""", re.I)
@@ -68,6 +73,8 @@ def text_blocks(page: str) -> list[tuple[str, int, int, int, bool]]:
     blocks: list[tuple[str, int, int, int, bool]] = []
     stack: list[tuple[str, int]] = []  # open elements with the marks that hold inside
     runs: list[tuple[str, bool]] = []
+    paired: dict[str, set[int]] = {}  # by name, where elements with an end tag start
+    has_end = in_head = False
     linked, heading, skipping, skip_name, at, end = False, False, 0, "", 0, len(page)
 
     def close():
@@ -80,6 +87,17 @@ def text_blocks(page: str) -> list[tuple[str, int, int, int, bool]]:
                 blocks.append((text, words, min(words, in_links), stack[-1][1] if stack else 0, heading))
             runs = []
 
+    def ended(name, start):
+        """Whether the element that starts there has an end tag of its own; one pass over the page for each name."""
+        if name not in paired:
+            paired[name], started = set(), []
+            for m in re.finditer(rf"<(/?){name}(?=[\s/>])[^>]*>", page, re.I):
+                if not m[1] and not m[0].endswith("/>"):
+                    started.append(m.start())
+                elif m[1] and started:
+                    paired[name].add(started.pop())
+        return start in paired[name]
+
     while at < end:
         tag = page.find("<", at)
         if tag < 0:
@@ -119,12 +137,23 @@ def text_blocks(page: str) -> list[tuple[str, int, int, int, bool]]:
                 close()
             continue
         if skipping:
-            if name == skip_name:
-                skipping += -1 if closing else 0 if attributes.endswith("/") else 1
-            continue
+            if skip_name == "head" and name == "template" and not closing and ended(name, tag):
+                skipping, skip_name, in_head, has_end = 1, name, True, True
+                continue
+            if skip_name == "head":
+                over = name not in HEAD_TAGS and (not closing or name == "body")
+            else:
+                over = not has_end and name in BLOCK_TAGS and not (name in LIST_TAGS and skip_name in ("select", "datalist"))
+            if not over:
+                if name == skip_name:
+                    skipping += -1 if closing else 0 if attributes.endswith("/") else 1
+                    if not skipping and in_head and name != "head":
+                        skipping, skip_name = 1, "head"
+                continue
+            skipping = 0
         if not closing and name in SKIPPED_TAGS:
             if not attributes.endswith("/"):
-                skipping, skip_name = 1, name
+                skipping, skip_name, in_head, has_end = 1, name, False, ended(name, tag)
             continue
         if name == "br":
             runs.append((" ", linked))

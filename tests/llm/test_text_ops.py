@@ -346,6 +346,21 @@ def test_main_text(page, want):
     assert main_text(page) == want
 
 
+@pytest.mark.parametrize(
+    "start",
+    [
+        "<html><head><title>T</title><meta charset=utf-8><body>", "<html><head><title>T</title>", "<html><head><title>T</title><style>p{}</style></head><body>",
+        "<head><template><div>Two</div></template><title>T</title>", "<body><select><option>One<option>Two", "<body><button>Press", "<body><button><div>Two</div></button>",
+        "<body><select><optgroup><option>Two</option></optgroup></select>", "<body><object data=x>", "<body><svg><path d=x>", "<body><audio src=x>", "<body><video><p>Two</p></video><video>",
+    ],
+)
+@pytest.mark.parametrize("after", ["", "<button>Two</button><select><option>Two</select>"])
+def test_unclosed_skipped_elements_lose_no_text(start, after):
+    article = "<article><h1>Title</h1><p>The text of the page says much about one thing.</p></article>"
+    got = main_text(start + article + after)
+    assert got == "Title\nThe text of the page says much about one thing."
+
+
 def test_pages_match_their_articles(spark):
     import html
     import re
