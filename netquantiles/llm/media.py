@@ -40,16 +40,15 @@ def from_wav(stored: bytes) -> bytes:
 
 def spectral_peaks(samples: bytes) -> tuple[np.ndarray, np.ndarray]:
     """(frame, bin) of spectral peaks in order: a band's strongest bin, not weaker than it is one frame earlier or
-    later, and above 1.5 times the frame's mean magnitude."""
+    later, and above 1.5 times the frame's mean magnitude. Silence follows the last sample up to a whole frame."""
     signal = np.frombuffer(samples, np.uint8)
-    n_frames = max(1, 1 + (len(signal) - FRAME) // HOP)
+    n_frames = max(1, 1 - (FRAME - len(signal)) // HOP)  # the last frame may reach beyond the signal
     shape = np.hanning(FRAME).astype(np.float32)
     times, bins = [], []
     for start in range(0, n_frames, BLOCK):
         lo, hi = max(0, start - 1), min(n_frames, start + BLOCK + 1)  # one more frame on each side
         part = signal[lo * HOP : (hi - 1) * HOP + FRAME].astype(np.float32) - 128
-        if len(part) < FRAME:
-            part = np.pad(part, (0, FRAME - len(part)))
+        part = np.pad(part, (0, (hi - 1 - lo) * HOP + FRAME - len(part)))
         frames = np.lib.stride_tricks.sliding_window_view(part, FRAME)[::HOP]
         power = np.abs(np.fft.rfft(frames * shape, axis=1)).round(1)
         floor = power.mean(axis=1) * 1.5

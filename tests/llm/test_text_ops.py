@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from netquantiles.llm import queries as Q
 from netquantiles.llm.html_text import default_tree, main_text
 from netquantiles.llm.line_dedup import drop_common_lines
-from netquantiles.llm.media import fingerprints, media_columns
+from netquantiles.llm.media import fingerprints, media_columns, spectral_peaks
 from netquantiles.llm.mixing import WEIGHTS, mix_documents, mix_plan, source_rates
 from netquantiles.llm.near_dup import components, drop_near_duplicates, near_duplicates, shingle_set, similarity_sketches
 from netquantiles.llm.quality import chunk_ranges, compression_verdict, judge, keep_good, repeated_words
@@ -326,6 +326,15 @@ def test_fingerprints_find_a_tone_and_do_not_depend_on_blocks(monkeypatch):
     assert all((a == b).all() for a, b in zip(whole, fingerprints(noisy)))
 
 
+@pytest.mark.parametrize("n", [64, 256, 320, 384, 448, 8256, 8192])
+def test_last_samples_enter_a_frame(n):
+    head = np.random.default_rng(2).integers(32, 127, n - 64, np.uint8).tobytes()
+    t = np.arange(64)
+    tails = [(128 + 100 * np.sin(2 * np.pi * f / 256 * t)).astype(np.uint8).tobytes() for f in (30, 60)]
+    a, b = (spectral_peaks(head + tail) for tail in tails)
+    assert [x.tolist() for x in a] != [x.tolist() for x in b]
+
+
 # -- pages -----------------------------------------------------------------------------------------------------
 
 
