@@ -235,6 +235,13 @@ def test_pairs_of_ordinary_words_tell_classes_apart():
     assert abs(model.evidence(text)[0] - want / len(words)) < 1e-9
 
 
+def test_long_words_are_spelled_whole():
+    heads = [a + b + "klm" for a in "klmnopqrst" for b in "klmnopqrst"]
+    model = TwoClassModel({**{f"{h}word": (3, 0) for h in heads}, **{f"{h}vile": (0, 3) for h in heads}})
+    for long in ("abcdefghij" * 5 + "klm", "abcdefghij" * 400 + "klm"):
+        assert model.ratio(long + "vile") > 1 > -1 > model.ratio(long + "word")
+
+
 # -- quality ---------------------------------------------------------------------------------------------------
 
 
