@@ -23,7 +23,7 @@ from netquantiles.llm.mixing import WEIGHTS, mix_documents, mix_plan, source_rat
 from netquantiles.llm.near_dup import components, drop_near_duplicates, near_duplicates, shingle_set, similarity_sketches
 from netquantiles.llm.quality import chunk_ranges, compression_verdict, judge, keep_good, repeated_words
 from netquantiles.llm.sharding import place_arcs, shard_documents
-from netquantiles.llm.toxicity import TwoClassModel, fit_logistic, toxicity_scores
+from netquantiles.llm.toxicity import COMMON, PAIR_DISCOUNT, WORD_DISCOUNT, TwoClassModel, fit_logistic, fit_model, neighbour_counts, toxicity_scores, words_of
 from tests.conftest import SMALL
 
 WS = " \t\n\x0b\f\r"
@@ -166,7 +166,7 @@ def test_written_tables_can_be_cleared(spark):
 # -- toxicity --------------------------------------------------------------------------------------------------
 
 
-def test_toxicity_learns_words_and_stems(spark):
+def test_toxicity_learns_words(spark):
     rnd = random.Random(5)
     syllables = ["ta", "lo", "mi", "re", "su", "ne", "ko"]
     plain = lambda: "".join(rnd.choice(syllables) for _ in range(rnd.randint(1, 3)))
@@ -176,7 +176,7 @@ def test_toxicity_learns_words_and_stems(spark):
         words = [plain() for _ in range(rnd.randint(20, 60))]
         if bad:
             for _ in range(4):
-                words.insert(rnd.randrange(len(words)), rnd.choice(["gruk", "zorp" + plain()]))
+                words.insert(rnd.randrange(len(words)), rnd.choice(["gruk", "zorp", "snib"]))
         docs.append((i, " ".join(words)))
         labels.append((i, int(bad)))
     got = {r["doc_id"]: r for r in toxicity_scores(spark.createDataFrame(docs, "doc_id bigint, text string"), spark.createDataFrame(labels, "doc_id bigint, toxic int")).collect()}
@@ -194,52 +194,94 @@ def test_toxicity_of_odd_rows(spark, odd):
     assert toxicity_scores(odd.limit(0), labels).count() == 0
 
 
-def test_rare_words_cost_both_classes_alike():
-    model = TwoClassModel({**{f"word{i}": (3, 0) for i in range(20)}, "vile": (0, 30), "the": (90, 20)})
-    assert model.ratio("vile") > 3 > abs(model.ratio("qxqxqx"))
-    a, b = fit_logistic([0, 0, 0, 3, 3], [0, 0, 0, 1, 1], [1, 1, 1, 1, 1])
-    assert a > 0 > b
+def brute_counts(docs):
+    """{(before, word): [ordinary, toxic]} distinct words before each pair."""
+    firsts = defaultdict(lambda: (set(), set()))
+    for text, y in docs:
+        words = words_of(text)
+        for a, b, w in zip(["", "", *words], ["", *words], words):
+            firsts[b, w][y].add(a)
+    return {pair: tuple(map(len, found)) for pair, found in firsts.items()}
 
 
-def pair_model(docs):
-    pairs, counts, befores = defaultdict(lambda: [0, 0]), defaultdict(lambda: [0, 0]), defaultdict(lambda: [0] * 4)
-    for text, y in docs:
-        words = text.split()
-        for pair in set(zip(["", *words], words)):
-            pairs[pair][y] += 1
+def brute_model(docs):
+    """The model of all counts, from the definition."""
+    pairs, words, befores = brute_counts(docs), defaultdict(lambda: [0, 0]), defaultdict(lambda: [0] * 4)
     for (b, w), c in pairs.items():
         for y in (0, 1):
-            counts[w][y] += c[y] > 0
+            words[w][y] += c[y] > 0
             befores[b][y] += c[y]
-            befores[b][2 + y] += c[y] > 0
-    return TwoClassModel(counts, pairs, befores), pairs, befores
+            befores[b][2 + y] += min(c[y], PAIR_DISCOUNT)
+    sums = {"total": [sum(c[y] for c in words.values()) for y in (0, 1)], "lost": [sum(min(c[y], WORD_DISCOUNT) for c in words.values()) for y in (0, 1)]}
+    sums |= {"held": sum((c[0] > 0) + (c[1] > 0) for c in words.values()), "kinds": len(words)}
+    return TwoClassModel(words, pairs, befores, sums)
 
 
-def test_pairs_of_ordinary_words_tell_classes_apart():
-    rnd = random.Random(4)
+def invented_docs(n=400, seed=4):
+    rnd = random.Random(seed)
     names = "red old big new hot sea sun day cup hat".split()
     # both classes use the same words equally often; only what follows what differs
-    ordinary = lambda: " ".join(f"{a} {b}" for a, b in ((names[i], names[(i + 1) % 10]) for i in rnd.choices(range(10), k=12)))
-    toxic = lambda: " ".join(f"{a} {b}" for a, b in ((names[i], names[(i + 3) % 10]) for i in rnd.choices(range(10), k=12)))
-    model, pairs, befores = pair_model([(f(), y) for y, f in enumerate((ordinary, toxic)) for _ in range(200)])
-    wholes = [[model.evidence(f())[0] for _ in range(20)] for f in (ordinary, toxic)]
-    assert max(wholes[0]) < 0 < min(wholes[1])
-    text = "red sea old cup unseen red new big"
-    want, words = 0.0, text.split()
-    for b, w in zip(["", *words], words):  # interpolated by the definition
-        p = []
-        for y, alone in enumerate(map(math.exp, model.logs(w))):
-            total, kinds = befores[b][y] if b in befores else 0, befores[b][2 + y] if b in befores else 0
-            p.append(max(pairs.get((b, w), (0, 0))[y] - 1, 0) / total + kinds / total * alone if total else alone)
-        want += math.log(p[1] / p[0])
-    assert abs(model.evidence(text)[0] - want / len(words)) < 1e-9
-
-
-def test_long_words_are_spelled_whole():
-    heads = [a + b + "klm" for a in "klmnopqrst" for b in "klmnopqrst"]
-    model = TwoClassModel({**{f"{h}word": (3, 0) for h in heads}, **{f"{h}vile": (0, 3) for h in heads}})
-    for long in ("abcdefghij" * 5 + "klm", "abcdefghij" * 400 + "klm"):
-        assert model.ratio(long + "vile") > 1 > -1 > model.ratio(long + "word")
+    text = lambda step: " ".join(f"{names[i]} {names[(i + step) % 10]}" for i in rnd.choices(range(10), k=12))
+    return [(text(1 + 2 * (i % 2)), i % 2) for i in range(n)]
+
+
+def test_probabilities_of_every_context_sum_to_one():
+    model = brute_model(invented_docs(60) + [("vile vile sun", 1), ("a sea of rare words once", 0)])
+    for y in (0, 1):
+        for before in [*{b for b, _ in model.pairs}, "never seen"]:
+            whole = sum(model.pair(before, w, y) for w in model.words) + model.pair(before, None, y, 0)
+            assert abs(whole - 1) < 1e-12
+
+
+def test_counts_and_model_of_spark_equal_brute_force(spark):
+    docs = invented_docs(40) + [("vile vile sun", 1)] * 7 + [("", 0), (None, 1), ("Sun SUN sun", 0)] + [(f"x{c} vile y{c}", 1) for c in "abcdefghi"]
+    brute = brute_model([(t or "", y) for t, y in docs])
+    counts = neighbour_counts(spark.createDataFrame(docs, "text string, y int"))
+    assert {(r["before"], r["word"]): (r["c0"], r["c1"]) for r in counts.collect()} == brute.pairs
+    model = fit_model(counts)
+    assert model.sums == brute.sums and "vile" in model.words
+    assert model.words == {w: tuple(c) for w, c in brute.words.items() if max(c) > WORD_DISCOUNT}
+    assert model.pairs == {p: c for p, c in brute.pairs.items() if max(c) > PAIR_DISCOUNT}
+    assert set(model.befores) == {b for b, _ in model.pairs} and all(tuple(brute.befores[b]) == c for b, c in model.befores.items())
+    for (b, w), c in brute.pairs.items():  # a figure that is not listed is that of all counts, or of no class alone
+        for y in (0, 1):
+            held = sum(n > 0 for n in brute.words[w])
+            if b in model.befores:
+                assert abs(model.pair(b, w, y, held) - brute.pair(b, w, y)) < 1e-12
+
+
+def test_evidence_by_the_definition():
+    model = brute_model(invented_docs())
+    ratios = model.ratios()
+    rare = math.log(model.share[1] / model.share[0])
+    for text in ("red sea old cup unseen red new big red sea old", "unseen", "hat hat hat"):
+        words = text.split()
+        found = [math.log(model.pair(b, w, 1) / model.pair(b, w, 0)) - rare for b, w in set(zip(["", *words], words))]
+        common = sum(max(-COMMON, min(COMMON, x)) for x in found)
+        assert np.allclose(ratios.evidence(text), [common / len(found), (sum(found) - common) / len(found)])
+    assert ratios.evidence("") == ratios.evidence("123 ...") == (0.0, 0.0)
+
+
+def test_pairs_of_ordinary_words_tell_classes_apart():
+    ratios = brute_model(invented_docs()).ratios()
+    sums = [sum(ratios.evidence(text)) for text, _ in invented_docs(40, seed=9)]
+    assert max(sums[0::2]) < 0 < min(sums[1::2])
+
+
+def test_copies_teach_as_much_as_one_text():
+    docs = invented_docs(40)
+    one, many = brute_model([*docs, ("odd junk of one source", 1)]), brute_model([*docs, *[("odd junk of one source", 1)] * 500])
+    assert one.ratios() == many.ratios()
+
+
+def test_rare_words_cost_both_classes_alike():
+    names = [a + b for a in "bcdfg" for b in "aeiou"]
+    alone = brute_model([(f"x{n} vile y{n}", 1) for n in names] + [(f"v{n} kind w{n}", 0) for n in names]).ratios().alone
+    assert alone["vile"] > 2 and alone["kind"] < -2
+    # one class alone has seen these, but never more often than the discount takes
+    assert abs(alone["xba"]) < 1e-12 and abs(alone["vba"]) < 1e-12
+    a, b = fit_logistic([0, 0, 0, 3, 3], [0, 0, 0, 1, 1], [1, 1, 1, 1, 1])
+    assert a > 0 > b
 
 
 # -- quality ---------------------------------------------------------------------------------------------------
