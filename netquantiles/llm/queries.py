@@ -13,13 +13,16 @@ from netquantiles.llm.mixing import mix_plan
 from netquantiles.llm.near_dup import near_duplicates
 from netquantiles.llm.quality import quality_rules
 from netquantiles.llm.sharding import shard_documents
-from netquantiles.llm.token_ops import bpe_encode_decode, prefix_token_counts
+from netquantiles.llm.token_ops import bpe_encode_decode, longest_prefix, prefix_token_counts, tokens_of_prefix
 from netquantiles.llm.toxicity import toxicity_scores
 
 
 def op1_prefix_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    counts = prefix_token_counts(spread(read_table(spark, sf_dir, "documents").select("doc_id", "text")))
-    return counts.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 1024).alias("over_limit"), "fit_chars")
+    docs = spread(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    counts = prefix_token_counts(docs, store=True).withColumn("n_tokens", F.element_at("prefix_counts", -1).cast("long"))
+    fits = [longest_prefix(F.col("prefix_counts"), 1024).cast("long").alias("fit_chars")]
+    heads = [tokens_of_prefix(F.col("prefix_counts"), n).cast("long").alias(f"first_{n}") for n in (256, 2048)]
+    return counts.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 1024).alias("over_limit"), *fits, *heads)
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -10,6 +10,7 @@ import hashlib
 from bisect import bisect_right
 from itertools import accumulate
 
+import numpy as np
 from netquantiles import _tokenizer_assets
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -30,41 +31,49 @@ def _narrow(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return df.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
 
 
-def piece_prefix_counts(model: bpe.ByteBpe, pieces: list[str], known: dict[str, list[int]], base: int = 0) -> list[int]:
+def _known_counts(model: bpe.ByteBpe, piece: str, known: dict) -> np.ndarray:
+    """Token counts of the code point prefixes of one piece, the empty one left out."""
+    counts = known.get(piece)
+    if counts is None:
+        if piece in model.special:
+            ends, at = [0, 1], [1] * len(piece)
+        else:
+            ends, at = model.prefix_counts(piece.encode()), list(accumulate(len(c.encode()) for c in piece))
+        counts = known[piece] = np.array([ends[i] for i in at], np.int32)
+    return counts
+
+
+def piece_prefix_counts(model: bpe.ByteBpe, pieces: list[str], known: dict[str, np.ndarray], base: int = 0) -> np.ndarray:
     """Exact token counts of every code point prefix of the joined pieces, the empty prefix first.
 
-    A prefix that ends inside a run of white space is split as if the run ended the text, so such a run counts as
-    one piece up to there, even where the run's last blank belongs to the word behind it.
+    A prefix ends inside some piece and counts the pieces before it and its part of this one. Two kinds of prefix are
+    split otherwise: one that ends in a run of white space whose last blank belongs to the piece behind it, where the
+    run so far is one piece, and one that ends inside a special string, whose head is ordinary text and joins what
+    stands before it.
     """
-    out, total, run = [base], base, None  # run: (count before it, its white space so far)
-    for piece in pieces:
-        if piece in model.special:
-            # only the whole special string is special: shorter prefixes of it are ordinary text
-            for n in range(1, len(piece)):
-                head = model.pieces(piece[:n])
-                out.append(total + sum(map(len, model.encode_pieces(head))))
-            total += 1
-            out.append(total)
-            run = None
-            continue
-        raw = piece.encode()
-        counts = known.get(piece)
-        if counts is None:
-            counts = known[piece] = model.prefix_counts(raw)
-        at, n_white = 0, len(piece) - len(piece.lstrip(bpe.WHITE_CHARS))
-        if n_white:
-            run = (run[0], run[1] + piece[:n_white]) if run else (total, piece[:n_white])
-            whole = model.prefix_counts(run[1].encode())
-            skip = len(run[1]) - n_white
-        for i, ch in enumerate(piece):
-            at += len(ch.encode())
-            if i < n_white:
-                out.append(run[0] + whole[len(run[1][: skip + i + 1].encode())])
-            else:
-                out.append(total + counts[at])
-        if n_white < len(piece):
-            run = None
-        total += counts[-1]
+    if not pieces:
+        return np.array([base], np.int32)
+    found = [_known_counts(model, p, known) for p in pieces]
+    sizes = np.fromiter(map(len, found), np.int64, len(found))
+    before = base + np.concatenate([[0], np.cumsum([c[-1] for c in found])])
+    ends = np.concatenate([[0], np.cumsum(sizes)])
+    out = np.concatenate([[base], np.concatenate(found) + np.repeat(before[:-1], sizes)]).astype(np.int32)
+    distinct = set(pieces)
+    blank = {p for p in distinct if not p.strip(bpe.WHITE_CHARS)}
+    for i, p in enumerate(pieces[1:], 1) if blank else ():
+        if p[0] in bpe.WHITE_CHARS and pieces[i - 1] in blank and p not in model.special:
+            n = len(p) - len(p.lstrip(bpe.WHITE_CHARS))
+            run = _known_counts(model, pieces[i - 1] + p[:n], known)
+            out[ends[i] + 1 : ends[i] + n + 1] = before[i - 1] + run[-n:]
+    for i, p in enumerate(pieces) if not distinct.isdisjoint(model.special) else ():
+        if p in model.special:
+            first = i
+            while first > max(0, i - 2) and pieces[first - 1] not in model.special:
+                first -= 1
+            text = "".join(pieces[first:i])
+            for n in range(1, len(p)):
+                heads = model.encode_pieces(model.pieces(text + p[:n]))
+                out[ends[i] + n] = before[first] + sum(map(len, heads))
     return out
 
 
@@ -87,38 +96,44 @@ def prefix_token_counts(
 
     def count(batches):
         model = bpe.load(spec.value)
-        known: dict[str, list[int]] = {}
+        known: dict[str, np.ndarray] = {}
         totals = model.totals
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1).to_pylist()
-            n_bytes, n_tokens, fit, stored = [], [], [], []
+            texts = batch.column(1).to_pylist()
             for lo, hi in text_batches(texts):
-                known.clear()
                 if len(totals) > bpe.MAX_PIECES:
                     totals.clear()
+                if len(known) > bpe.MAX_PIECES:
+                    known.clear()
+                n_bytes, n_tokens, fit, stored = [], [], [], []
                 for text in texts[lo:hi]:
                     text = text or ""
                     pieces = model.pieces(text)
+                    n_bytes.append(len(text.encode()))
+                    if store:
+                        counts = piece_prefix_counts(model, pieces, known)
+                        stored.append(counts)
+                        n_tokens.append(int(counts[-1]))
+                        fit.append(int(np.flatnonzero(counts <= budget)[-1]))
+                        continue
                     for piece in set(pieces).difference(totals):
                         counts = [0, 1] if piece in model.special else model.prefix_counts(piece.encode())
                         totals[piece] = counts[-1]
                     ends = list(accumulate(map(totals.__getitem__, pieces)))
                     total = ends[-1] if ends else 0
-                    n_bytes.append(len(text.encode()))
                     n_tokens.append(total)
-                    if store:
-                        stored.append(piece_prefix_counts(model, pieces, known))
                     if total <= budget:
                         fit.append(len(text))
                     else:
                         k = bisect_right(ends, budget)
                         first = max(0, k - 2)
-                        near = piece_prefix_counts(model, pieces[first : k + 1], {}, ends[first - 1] if first else 0)
-                        fit.append(sum(map(len, pieces[:first])) + max(i for i, c in enumerate(near) if c <= budget))
-            columns = [ids, pa.array(n_bytes, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array(fit, pa.int64())]
-            if store:
-                columns.append(pa.array(stored, pa.list_(pa.int32())))
-            yield pa.RecordBatch.from_arrays(columns, schema=pa.schema(fields))
+                        near = piece_prefix_counts(model, pieces[first : k + 1], known, ends[first - 1] if first else 0)
+                        fit.append(sum(map(len, pieces[:first])) + int(np.flatnonzero(near <= budget)[-1]))
+                columns = [batch.column(0).slice(lo, hi - lo), pa.array(n_bytes, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array(fit, pa.int64())]
+                if store:
+                    offsets = np.concatenate([[0], np.cumsum(list(map(len, stored)))]).astype(np.int32)
+                    columns.append(pa.ListArray.from_arrays(offsets, np.concatenate(stored)))
+                yield pa.RecordBatch.from_arrays(columns, schema=pa.schema(fields))
 
     narrow = _narrow(df, id_col, text_col).withColumn("id", F.col("id").cast("long"))
     return narrow.mapInArrow(count, schema).withColumnRenamed("id", id_col)

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from netquantiles.llm import bpe
-from netquantiles.llm.token_ops import bpe_encode_decode, longest_prefix, prefix_token_counts, tokens_of_prefix
+from netquantiles.llm.token_ops import bpe_encode_decode, longest_prefix, piece_prefix_counts, prefix_token_counts, tokens_of_prefix
 from tests.conftest import SMALL
 
 PATH = _tokenizer_assets.path("byte_bpe_50k.json")
@@ -75,6 +75,23 @@ def test_counts_and_stored_prefixes(spark):
         assert row["fit_chars"] == max(n for n, c in enumerate(want) if c <= 5)
 
 
+def test_prefixes_around_special_strings():
+    rnd = random.Random(7)
+    parts = ["<|endoftext|>", " ", "  ", "\n", "a", " word", "!", "!!", "'", "'s", "<", "<|", "|>", "é", "\u3000", "12"]
+    for _ in range(4000):
+        text = "".join(rnd.choices(parts, [4] + [1] * 15, k=rnd.randint(1, 7)))
+        got = piece_prefix_counts(MODEL, MODEL.pieces(text), {}).tolist()
+        assert got == [len(ids(text[:n])) for n in range(len(text) + 1)], repr(text)
+
+
+def test_counts_of_null_ids_repeated_rows_and_an_empty_table(spark):
+    df = spark.createDataFrame([(None, "no id"), (3, "same id"), (3, "same id"), (4, None)], "doc_id bigint, text string").withColumn("prefix_counts", F.lit("clash"))
+    for store in (False, True):
+        got = prefix_token_counts(df, store=store).collect()
+        assert sorted((str(r["doc_id"]), r["n_tokens"]) for r in got) == sorted((str(i), len(ids(t or ""))) for i, t in [(None, "no id"), (3, "same id"), (3, "same id"), (4, None)])
+        assert prefix_token_counts(df.limit(0), store=store).count() == 0
+
+
 def test_budget_questions_are_lookups(spark):
     df = spark.createDataFrame([(1, "the quick brown fox  jumps")], "doc_id bigint, text string")
     counted = prefix_token_counts(df, store=True)
