@@ -135,6 +135,26 @@ def _agreeing(low, high, n_low, n_high, threshold: int):
     return likely & (100 * np.minimum(n_low, n_high) >= threshold * np.maximum(n_low, n_high))
 
 
+def confirmed(pairs: DataFrame, texts: DataFrame, width: int, threshold: int) -> DataFrame:
+    """The pairs (a, b) whose full shingle sets reach the threshold."""
+
+    def compare(batches):
+        for batch in batches:
+            keep, last, left = [], None, frozenset()
+            for a, b in zip(batch.column("text_a").to_pylist(), batch.column("text_b").to_pylist()):
+                if a != last:
+                    last, left = a, shingle_set(a, width)
+                right = shingle_set(b, width)
+                shared = len(left & right)
+                keep.append(100 * shared >= threshold * (len(left) + len(right) - shared))
+            fit = pa.array(keep, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(fit), batch.column("b").filter(fit)], names=["a", "b"])
+
+    side = lambda s: texts.select(F.col("id").alias(s), F.col("text").alias(f"text_{s}"))
+    whole = pairs.join(side("b"), "b").join(side("a"), "a")
+    return whole.select("a", "b", "text_a", "text_b").mapInArrow(compare, "a bigint, b bigint").distinct()
+
+
 def verified(pairs: DataFrame, sketches: DataFrame, texts: DataFrame, width: int, threshold: int) -> DataFrame:
     """The pairs (a, b) that reach the threshold on their full sets.
 
@@ -149,24 +169,11 @@ def verified(pairs: DataFrame, sketches: DataFrame, texts: DataFrame, width: int
                 fit = _agreeing(left, right, batch.column("n_a").to_numpy(), batch.column("n_b").to_numpy(), threshold)
                 yield pa.RecordBatch.from_arrays([batch.column("a").filter(pa.array(fit)), batch.column("b").filter(pa.array(fit))], names=["a", "b"])
 
-    def confirmed(batches):
-        for batch in batches:
-            keep, last, left = [], None, frozenset()
-            for a, b in zip(batch.column("text_a").to_pylist(), batch.column("text_b").to_pylist()):
-                if a != last:
-                    last, left = a, shingle_set(a, width)
-                right = shingle_set(b, width)
-                shared = len(left & right)
-                keep.append(100 * shared >= threshold * (len(left) + len(right) - shared))
-            fit = pa.array(keep, pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column("a").filter(fit), batch.column("b").filter(fit)], names=["a", "b"])
-
     side = lambda df, s, *cols: df.select(F.col("id").alias(s), *[F.col(c).alias(f"{n}_{s}") for c, n in cols])
     seen = ("sketch", "sketch"), ("n_shingles", "n")
     met = pairs.join(side(sketches, "a", *seen), "a").join(side(sketches, "b", *seen), "b")
     near = met.mapInArrow(likely, "a bigint, b bigint")
-    whole = near.join(side(texts, "b", ("text", "text")), "b").join(side(texts, "a", ("text", "text")), "a")
-    return whole.select("a", "b", "text_a", "text_b").mapInArrow(confirmed, "a bigint, b bigint").distinct()
+    return confirmed(near, texts, width, threshold)
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -302,7 +309,7 @@ def _remaining_links(opened: DataFrame, sketches: DataFrame, texts: DataFrame, w
 
 
 def near_duplicates(
-    df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, threshold: int = 80
+    df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, threshold: int = 80, fold: bool = True
 ) -> DataFrame:
     """Components of documents linked by word shingle similarity of ``threshold`` percent or more.
 
@@ -310,8 +317,9 @@ def near_duplicates(
     id), one row per row of ``df``. An empty or null text has no shingles, no links, and stays. Rows of one id are
     one document of the graph; a row with a null id is linked with nothing, has a null component and stays.
 
-    1. Texts become sketches in one pass off the scan; documents with equal sets fold into their least id, so a
-       group of copies of any size costs one row from here on.
+    1. Texts become sketches in one pass off the scan; documents with equal digests of their sets fold into their
+       least id, so a group of copies of any size costs one row from here on. Each fold is confirmed on full sets; if
+       a digest ever deceives, all is done anew without folding.
     2. Bands are shuffled as (bucket, id). Each document is verified against the bucket minimum it meets in most
        bands, which joins most of a group of near copies by one pair a member.
     3. Members of components that still meet in a bucket are verified against their nearest one there, round by
@@ -325,13 +333,17 @@ def near_duplicates(
     sketched = checkpointed(sketch_documents(docs, width))
     able = sketched.where("id is not null and f1 is not null")
     equal = able.groupBy("f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("n")).where("n > 1").drop("n")
-    copies = checkpointed(_salted_join(able.select("id", "f1", "f2"), equal, ["f1", "f2"]).where("id != rep"))
+    copies = checkpointed(_salted_join(able.select("id", "f1", "f2"), equal, ["f1", "f2"]).where("id != rep").where(F.lit(fold)))
     bucketed = able.join(copies, ["id", "f1", "f2"], "left_anti").select("id", F.explode("bands").alias("bucket"))
     leaders = bucketed.groupBy("bucket").agg(F.min("id").alias("lead"), F.max("id").alias("last")).where("lead < last").select("bucket", "lead")
     members = checkpointed(_salted_join(bucketed, leaders, ["bucket"]))
     near_ids = members.select("id").distinct()
+    folded = copies.select(F.col("rep").alias("a"), F.col("id").alias("b")).distinct()
+    held = near_ids.union(folded.select("a")).union(folded.select("b")).distinct()
     sketches = checkpointed(able.join(near_ids, "id", "left_semi").select("id", "sketch", "n_shingles").dropDuplicates(["id", "sketch"]))
-    texts = checkpointed(docs.join(near_ids, "id", "left_semi"))
+    texts = checkpointed(docs.join(held, "id", "left_semi"))
+    if not folded.exceptAll(confirmed(folded, texts, width, threshold)).isEmpty():
+        return near_duplicates(df, id_col, text_col, width, threshold, fold=False)
     tried = checkpointed(
         members.where("lead < id").groupBy("id", "lead").agg(F.count("*").alias("n"))
         .groupBy("id").agg(F.min_by("lead", F.struct(-F.col("n"), F.col("lead"))).alias("a")).select("a", F.col("id").alias("b"))

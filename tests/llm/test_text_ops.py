@@ -20,7 +20,7 @@ from netquantiles.llm.html_text import default_tree, main_text
 from netquantiles.llm.line_dedup import drop_common_lines
 from netquantiles.llm.media import fingerprints, media_columns, spectral_peaks
 from netquantiles.llm.mixing import WEIGHTS, mix_documents, mix_plan, source_rates
-from netquantiles.llm.near_dup import components, drop_near_duplicates, near_duplicates, shingle_set, similarity_sketches
+from netquantiles.llm.near_dup import MARGIN, band_codes, components, confirmed, drop_near_duplicates, near_duplicates, shingle_set, similarity_sketches
 from netquantiles.llm.quality import chunk_ranges, compression_verdict, judge, keep_good, repeated_words
 from netquantiles.llm.sharding import place_arcs, shard_documents
 from netquantiles.llm.toxicity import COMMON, PAIR_DISCOUNT, WORD_DISCOUNT, TwoClassModel, fit_logistic, fit_model, neighbour_counts, toxicity_scores, words_of
@@ -163,6 +163,31 @@ def test_written_tables_can_be_cleared(spark):
     assert clear_tables(spark) and not clear_tables(spark)
 
 
+def test_folds_are_confirmed_on_full_sets(spark):
+    docs = [(i, f"the same set of words {'again ' * (i % 3)}") for i in range(20)] + [(90, "quite another set of words")]
+    df = spark.createDataFrame(docs, "id bigint, text string")
+    pairs = spark.createDataFrame([(0, 3), (1, 2), (0, 90)], "a bigint, b bigint")
+    assert sorted(map(tuple, confirmed(pairs, df, 2, 80).collect())) == [(0, 3)] + [(1, 2)] * (len(shingle_set(docs[1][1], 2) & shingle_set(docs[2][1], 2)) * 5 >= 4 * len(shingle_set(docs[1][1], 2) | shingle_set(docs[2][1], 2)))
+    both = [sorted(map(tuple, near_duplicates(df, "id", width=2, fold=f).collect())) for f in (True, False)]
+    assert both[0] == both[1]
+
+
+@pytest.mark.parametrize("size", [6, 30, 200, 2000])
+def test_sketches_find_links_at_the_threshold(size):
+    rnd = np.random.default_rng(size)
+    tried = found = 0
+    for _ in range(150):
+        shared = rnd.integers(0, 1 << 63, -(-4 * size // 5), np.uint64)
+        ends = rnd.integers(0, 1 << 63, size - len(shared), np.uint64)
+        half = len(ends) // 2
+        a, b = (np.unique(np.concatenate([shared, x])) for x in (ends[:half], ends[half:]))
+        tried += 1
+        rows = similarity_sketches([a, b])
+        bands = band_codes(rows)
+        found += bool((bands[0] == bands[1]).any()) and (rows[0] == rows[1]).mean() >= 0.8 - MARGIN
+    assert found == tried
+
+
 # -- toxicity --------------------------------------------------------------------------------------------------
 
 
@@ -458,15 +483,28 @@ def test_shards_are_even_gapless_and_keep_small_groups(spark):
     assert again == {r["doc_id"]: (r["shard"], r["slot"]) for r in got}
 
 
-def test_overflow_goes_clockwise_and_growth_moves_little():
+@pytest.mark.parametrize("slack", [0.05, 0.0005])
+def test_overflow_goes_clockwise_and_growth_moves_little(slack):
     loads = [((a, 0), 10) for a in range(16000)]
-    before, after = place_arcs(loads, 16, 64, 0.05), place_arcs(loads, 17, 64, 0.05)
+    before, after = place_arcs(loads, 16, 64, slack), place_arcs(loads, 17, 64, slack)
     held = Counter(before.values())
-    assert max(held.values()) * 10 <= 1.05 * 160_000 / 16 + 10
+    assert max(held.values()) * 10 <= (1 + slack) * 160_000 / 16 + 10
     moved = sum(before[k] != after[k] for k in before)
     assert moved < 0.35 * len(before)
 
 
+def test_only_a_group_larger_than_a_share_is_cut(spark):
+    groups = [("hot " * 30, 2500), ("warm " * 20, 300), ("two", 2), ("three " * 3, 3)] + [(f"pair {i} " * 5, 2) for i in range(300)] + [(f"single {i} " * 6, 1) for i in range(2500)]
+    rows = list(enumerate(text for text, n in groups for _ in range(n)))
+    got = shard_documents(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    shards, sizes = defaultdict(set), Counter()
+    for r in got:
+        shards[rows[r["doc_id"]][1]].add(r["shard"])
+        sizes[r["shard"]] += r["size"]
+    assert len(got) == len(rows) and [t[:3] for t, s in shards.items() if len(s) > 1] == ["hot"]
+    assert max(sizes.values()) <= 1.02 * min(sizes.values())
+
+
 def test_shards_of_odd_rows(spark, odd):
     got = shard_documents(odd).collect()
     assert len(got) == odd.count() and {r["size"] for r in got if r["doc_id"] in (0, 1)} == {1}
