@@ -27,7 +27,7 @@ LABELLED_PAGES = (
     """<html><body><table><tr><td><a href="/1">One</a></td><td><a href="/2">Two</a></td></tr></table>
     <p data-keep>The ferry leaves the harbour at six in the morning and returns at dusk, weather permitting, on every day but Sunday.</p>
     <p data-keep>Tickets are sold on board by the mate, who takes coins only and gives no change to late passengers.</p>
-    <p><a href="/t">Timetable</a> <a href="/f">Fares</a></p><p>Page made in spring</p></body></html>""",
+    <p><a href="/t">Timetable</a> <a href="/f">Fares</a></p><p>Copyright of the ferry line</p></body></html>""",
     # named divisions
     """<html><body><div id="header"><p>Garden club of the lower town</p></div><div id="menu"><a href="/">Home</a> <a href="/c">Calendar</a></div>
     <div id="sidebar"><p>Next meeting on the first Tuesday in the back room of the inn, guests are welcome.</p></div>
@@ -52,4 +52,33 @@ LABELLED_PAGES = (
     """<html><body><div class="promo"><p>Only today: three for two on all the books in our shop.</p></div><h1 data-keep>Snow in April</h1>
     <p data-keep>Late snow closed the pass for two days and the buses had to take the long way round by the lake.</p><p data-keep>Nobody was hurt in the many small accidents that the police counted.</p>
     <div class="tags"><a href="/w">weather</a> <a href="/t">traffic</a></div><div class="login"><p>Log in to write what you think of this.</p></div></body></html>""",
+    # names on the page and the article that only sound like parts of a frame
+    """<html class="no-js header-fixed"><body class="has-sidebar single comments-open"><div id="page" class="site"><div class="site-header"><p>The harbour post, since the year of the flood</p></div>
+    <article class="post comments-open tag-list" id="post-12" data-keep><h1>New crane in the harbour</h1><p>The new crane lifts forty tons and needs only one man to run it, the port says.</p><p>It is green.</p>
+    <ul><li><a href="/c">Cranes</a></li><li><a href="/p">Port history</a></li><li>Ships</li></ul><p>More in the <a href="/log">port log of the year</a> by the harbour master.</p><p>The old one goes to a museum.</p></article>
+    <div class="widget-area"><h2>Latest</h2><p>Seven ships came in last week and all but one have left again since then.</p></div><div class="site-footer"><p>Powered by steam and the goodwill of readers.</p></div></div></body></html>""",
+    """<html><body class="page-template sidebar-right"><div class="share-prices"><article data-keep><h1>Prices rise</h1><p>Grain and oil went up by a tenth this week, and brokers expect more of it.</p><ul><li><a href="/g">Grain</a></li><li><a href="/o">Oil</a></li></ul>
+    <p>See <a href="/t">the full table of prices</a></p><p>Trading ends at five.</p></article></div><div class="sidebar"><p>Brokers we trust are listed on the next page for those who pay.</p></div></body></html>""",
+    # notices without a name
+    """<html><body><div>We use cookies to make this site work. By reading on you accept our privacy terms.</div><div data-keep><h1>The long winter</h1><p>Ice lay on the lake until the first week of April, and carts crossed it as if it were a road.</p>
+    <p>Fishermen cut holes.</p><p>When it broke at last the sound was heard in the next valley, <a href="/v">where people</a> came out to look.</p></div><div>Subscribe to our newsletter and agree to the terms.</div><div>Copyright of the lake friends, all rights reserved</div></body></html>""",
+    """<html><body><p>This site needs your consent to cookies.</p><article data-keep><h2>Cookies for the feast</h2><p>Stir butter and sugar, add the flour and roll the dough out thinly before you cut it into stars.</p><p>Bake them.</p></article><p>Please accept the terms.</p><p>All rights reserved.</p></body></html>""",
+    # lists, tables, links in the text of the article
+    """<html><body><nav><a href="/">Start</a><a href="/all">All texts</a></nav><main data-keep><h1>What to bring</h1><ul><li>Boots</li><li><a href="/rope">Rope</a></li><li>A lamp with oil for two nights</li></ul><table><tr><td>Bread</td><td>two</td></tr><tr><td><a href="/s">Salt</a></td><td>one</td></tr></table>
+    <p><a href="/m">Map of the caves</a></p><p>Go in pairs.</p></main><footer><a href="/i">Imprint</a></footer></body></html>""",
+    """<html><body><header><div class="logo">The cave club</div><ul><li><a href="/">Home</a></li></ul></header><div id="main"><div class="entry" data-keep><h1>Down the shaft</h1><p>Four of us went down on Sunday and came up again on Monday with wet feet and good photographs.</p>
+    <p>Read <a href="/1">part one of the tale</a> first</p><p>Next time we take more rope.</p></div><div class="comment-list"><p>I was there too, and it was wetter than you say in this text.</p></div></div><footer><p>Club of the lower caves</p></footer></body></html>""",
+    # teasers in a sidebar are articles by tag only
+    """<html><body><article data-keep><h1>Bees</h1><p>A hive holds some forty thousand bees in summer and a quarter of that in winter.</p><section><h2>Swarms</h2><p>They leave in May.</p></section></article>
+    <aside><article><h3>Honey</h3><p>How honey is made in our own town by our own bees.</p></article></aside><div role="complementary"><p>Wax candles are sold in the shop at the gate.</p></div></body></html>""",
+    """<html><body><div id="top-nav"><a href="/">Home</a><p>Weather today: dry and warm with wind from the west</p></div><div class="main-content" data-keep><h1>Wells</h1><p>The town has nine wells, three of them dry since the year the mill burned down.</p><p>One is salt.</p></div><div id="right-sidebar"><p>Drink more water, says the doctor of the town in our talk.</p></div></body></html>""",
+    """<html><body><div class="header-nav"><a href="/">Home</a></div><section><h1 data-keep>Storm</h1><p data-keep>The storm took the roof of the barn and two of the three old limes by the church.</p><p data-keep><a href="/pic">Pictures of the damage</a> were taken by the teacher of the school.</p><p data-keep>Nobody slept.</p></section></body></html>""",
+    # a short last paragraph behind one of links
+    """<html><body><article data-keep><h1>Roads</h1><p>Three roads lead out of the town and all of them are closed while the bridges are mended.</p><p><a href="/a">Road one</a>, <a href="/b">road two</a>, and the third</p><p>Take the train.</p></article></body></html>""",
+    """<html><body><div class="promo-box">Half price on all the lamps in our shop.</div><article data-keep><p><a href="/x">A note first</a></p><p>Fine.</p></article></body></html>""",
+    # pages that end with the text
+    """<html><body><div><a href="/">Home</a> <a href="/n">News</a></div><h1 data-keep>Fog</h1><p data-keep>Fog kept the boats in the harbour until noon, and the market had no fish at all.</p><p data-keep>It lifted when the wind turned to the east.</p></body></html>""",
+    """<html><body><main data-keep><h2>Owls</h2><p>Owls fly without a sound because the edges of their feathers are soft and frayed.</p><p>Mice never hear them come.</p></main></body></html>""",
+    """<html><body><div class="menu"><a href="/">Home</a></div><article data-keep><p>Read <a href="/1">what we wrote before</a></p><p>The rest of the tale follows here in a few words.</p></article></body></html>""",
+    """<html><body><article data-keep><h1>Salt</h1><p>Salt came by mule over the pass, and the toll paid for the bridge.</p><p>See <a href="/p">the pass</a> too</p><p>The mules are gone, but the bridge still stands today.</p></article></body></html>""",
 )

@@ -29,6 +29,15 @@ FRAME_NAMES = frozenset(
     "notice notices notification overlay pager pagination popup promo promotion related recommend recommended replies reply "
     "respond search share sharing sidebar side signup skip social sponsor sponsored subscribe tags toc toolbar topbar widget".split()
 )
+#: Parts of a name that say where or how, not what; a name of one of these and FRAME_NAMES is still a frame's.
+SIDE_NAMES = frozenset(
+    "area bar block bottom box column container content form global inner item items left link links list main nav outer page panel "
+    "post posts primary right secondary section site text title top widgets wrap wrapper".split()
+)
+#: Words of notices, in any element.
+NOTICE_WORDS = frozenset(
+    "accept advertisement agree consent cookie cookies copyright gdpr imprint login newsletter privacy reserved rights sponsored subscribe subscription terms unsubscribe".split()
+)
 BODY_TAGS = frozenset("article main".split())
 BODY_NAMES = frozenset("article articlebody content entry main post story".split())
 
@@ -41,13 +50,26 @@ _TAG = re.compile(r"""<(/?)([a-zA-Z][^\s/>]*+)((?:[^>"']|"[^"]*"|'[^']*')*+)>"""
 _LOOSE_TAG = re.compile(r"<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)>")
 _ATTRIBUTE = re.compile(r"""(class|id|role|hidden|style|data-keep)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+)))?""", re.I)
 _WORDS = re.compile(r"[a-z0-9]+")
-_FRAME, _BODY, _KEEP = 1, 2, 4
+_LETTERS = re.compile(r"[a-z]+")
+#: What holds inside an element: part of the page's frame by tag or role, by a name, of its body, labelled main text.
+_FRAME, _BODY, _KEEP, _NAMED = 1, 2, 4, 8
+
+FEATURES = (
+    "words", "links", "words_before", "links_before", "words_after", "links_after",
+    "in_frame", "named", "in_body", "body_elsewhere", "heading", "notice_words",
+)
+
 
-FEATURES = ("words", "links", "words_before", "links_before", "words_after", "links_after", "in_frame", "in_body", "heading")
+def _frame_name(token: str, in_body: bool) -> bool:
+    """Whether one class or id names a part of the frame: such a word, alone or with words of place around it. What
+    merely contains one ("has-sidebar", "comments-open", "share-prices") says something else."""
+    words = _WORDS.findall(token)
+    core = [w for w in words if w in FRAME_NAMES or w == "header" and not in_body]
+    return bool(core) and all(w in FRAME_NAMES or w in SIDE_NAMES or w == "header" or w.isdigit() for w in words)
 
 
 def _marks(name: str, attributes: str, in_body: bool) -> int:
-    """What an element says about its inside: part of the page's frame, of its body, labelled as main text."""
+    """What an element says about its inside. Names on a whole page or article describe the page, not a part of it."""
     marks = _FRAME if name in FRAME_TAGS or name == "header" and not in_body else _BODY if name in BODY_TAGS else 0
     if not attributes:
         return marks
@@ -59,11 +81,11 @@ def _marks(name: str, attributes: str, in_body: bool) -> int:
             marks |= _FRAME
         elif key == "role":
             marks |= _FRAME if value in FRAME_ROLES else _BODY if value in ("main", "article") else 0
-        elif key in ("class", "id"):
-            words = set(_WORDS.findall(value))
-            if words & FRAME_NAMES or "header" in words and not in_body:
-                marks |= _FRAME
-            elif words & BODY_NAMES:
+        elif key in ("class", "id") and name not in ("html", "body") and name not in BODY_TAGS:
+            tokens = value.split()
+            if any(_frame_name(t, in_body) for t in tokens):
+                marks |= _NAMED
+            elif not BODY_NAMES.isdisjoint(tokens):
                 marks |= _BODY
     return marks
 
@@ -177,6 +199,8 @@ def text_blocks(page: str) -> list[tuple[str, int, int, int, bool]]:
                 stack.pop()  # their end tags may be left out
             held = stack[-1][1] if stack else 0
             own = _marks(name, attributes, bool(held & _BODY))
+            if name in BODY_TAGS and not held & _FRAME:
+                held &= ~_NAMED  # an article is no part of what a name outside it says
             stack.append((name, held | own))
     close()
     return blocks
@@ -185,10 +209,15 @@ def text_blocks(page: str) -> list[tuple[str, int, int, int, bool]]:
 def block_features(blocks) -> list[tuple[float, ...]]:
     """``FEATURES`` of every block; beyond the ends of a page words and links are -1."""
     flat = [(-1.0, -1.0), *[(float(w), links / w) for _, w, links, _, _ in blocks], (-1.0, -1.0)]
-    return [
-        (*flat[i + 1], *flat[i], *flat[i + 2], float(bool(b[3] & _FRAME)), float(bool(b[3] & _BODY)), float(b[4]))
-        for i, b in enumerate(blocks)
-    ]
+    has_body = any(b[3] & _BODY and not b[3] & _FRAME for b in blocks)
+    rows = []
+    for i, (text, words, _, marks, heading) in enumerate(blocks):
+        flags = (marks & _FRAME, marks & _NAMED, marks & _BODY, has_body and not marks & _BODY, heading)
+        # an article may speak of terms and cookies; a notice is short, outside of it, and has two such words or more
+        said = _LETTERS.findall(text.lower()) if words <= 60 and not marks & _BODY else ()
+        notices = sum((w in NOTICE_WORDS) + (w == "copyright") for w in said) + 2 * ("\u00a9" in text)
+        rows.append((*flat[i + 1], *flat[i], *flat[i + 2], *[float(bool(f)) for f in flags], notices / words if notices > 1 else 0.0))
+    return rows
 
 
 def fit_tree(rows, labels, depth: int = 8):
@@ -244,8 +273,9 @@ def extract_pages(df: DataFrame, html_col: str = "html", out: str = "text") -> D
 
     Blocks are the stretches between block-level tags, their white space reduced to single blanks; the kept ones
     are joined by one line break in page order, however many or long. A null or empty page gives an empty text.
-    Unclosed, crossed or cut-off tags end where the next block or the page ends. Rows and other columns stay; an
-    older column named ``out`` is replaced. No shuffle.
+    Unclosed, crossed or cut-off tags end where the next block or the page ends. Markup comments are passed over, and
+    so are reader comments, inside the article as well, where an element or a name tells them apart. Rows, repeated
+    ones too, and other columns stay; an older column named ``out`` is replaced. No shuffle.
     """
     tree = default_tree()
 

@@ -16,7 +16,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from netquantiles.llm import queries as Q
-from netquantiles.llm.html_text import default_tree, main_text
+from netquantiles.llm.html_text import default_tree, extract_pages, main_text
 from netquantiles.llm.line_dedup import drop_common_lines
 from netquantiles.llm.media import fingerprints, media_columns, spectral_peaks
 from netquantiles.llm.mixing import WEIGHTS, mix_documents, mix_plan, source_rates
@@ -454,6 +454,40 @@ def test_pages_match_their_articles(spark):
         assert main_text(r["html"]) == "\n".join(x for x in want if x)
 
 
+ROAD = "<h1>The road</h1><p>The council met on Monday and talked for three hours about the new road to the mill.</p><p>It was late.</p>"
+ROAD_TEXT = "The road\nThe council met on Monday and talked for three hours about the new road to the mill.\nIt was late."
+
+
+@pytest.mark.parametrize("page, want", [
+    (f"<html><body class='has-sidebar single'>{ROAD}</body></html>", ROAD_TEXT),
+    (f"<html class='with-menu'><article class='post comments-open'>{ROAD}</article></html>", ROAD_TEXT),
+    (f"<div class='share-prices'><article>{ROAD}</article></div>", ROAD_TEXT),
+    (f"<article>{ROAD}<ul><li><a href=/a>One</a></li><li><a href=/b>Two words</a></li></ul><p>End.</p></article>", ROAD_TEXT + "\nOne\nTwo words\nEnd."),
+    (f"<article>{ROAD}<p>See <a href=/a>this page</a> now</p><p>The end of it all came soon.</p></article>", ROAD_TEXT + "\nSee this page now\nThe end of it all came soon."),
+    (f"<div>We use cookies. By reading on you accept the terms.</div><article>{ROAD}</article>", ROAD_TEXT),
+    (f"<div>This site uses cookies and needs your consent.</div><div>{ROAD}</div>", ROAD_TEXT),
+    # templates that the labelled table does not have
+    (f"<div id='wrap'><ul id='nav'><li><a href=/>Home</a><li><a href=/b>Blog</a></ul><div id='content'><div class='post-body'>{ROAD}<p>All workers agree to the terms.</p></div><div id='comments'><p>I was there and it was loud.</p></div></div><div id='footer'><p>Made by us</p></div></div>", ROAD_TEXT + "\nAll workers agree to the terms."),
+    (f"<header class='global'><p>The Lamp</p></header><main><section>{ROAD}</section><aside class='ad-box'><p>Buy lamps here today for less.</p></aside></main><footer>(c) all of us</footer>", ROAD_TEXT),
+    (f"<div class='page'><div class='cookie-bar'><p>Yes, we use them.</p></div>{ROAD}<div class='related-posts'><a href=/1>A bridge</a></div></div>", ROAD_TEXT),
+    (f"<div role='main'>{ROAD}</div><div role='search'><p>Find a text in our archive</p></div>", ROAD_TEXT),
+    (f"<table><tr><td><a href=/1>Home</a> <a href=/2>Map</a></td></tr><tr><td>{ROAD}</td></tr><tr><td>&copy; the council of the town, all rights reserved</td></tr></table>", ROAD_TEXT),
+])
+def test_main_text_of_other_templates(page, want):
+    assert main_text(page) == want
+
+
+def test_the_tree_does_not_hang_on_names(spark):
+    """A named element decides nothing where an article lies inside it, and no name is needed for the frame."""
+    assert main_text(f"<div class='sidebar'><article>{ROAD}</article></div>") == ROAD_TEXT
+    assert main_text(f"<div><a href=/>Home</a> <a href=/x>All</a></div><article>{ROAD}</article><div><p>Some words of nobody in particular.</p></div>") == ROAD_TEXT
+    long = "<p>" + "word " * 400 + "</p>"
+    rows = [(1, f"<article>{long * 300}</article>"), (1, f"<article>{long * 300}</article>"), (2, None), (3, "")]
+    got = extract_pages(spark.createDataFrame(rows, "page_id bigint, html string")).collect()
+    assert sorted(len(r["text"]) for r in got) == [0, 0, 300 * 2000 - 1, 300 * 2000 - 1]
+    assert extract_pages(spark.createDataFrame([], "page_id bigint, html string")).count() == 0
+
+
 def test_null_pages_and_clashing_columns(spark):
     df = spark.createDataFrame([(1, None, "old"), (2, "", "old"), (None, "<p>", None)], "page_id bigint, html string, text string")
     from netquantiles.llm.html_text import extract_pages
