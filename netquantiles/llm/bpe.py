@@ -107,8 +107,9 @@ class ByteBpe:
             self.reach[token[-2:]] = max(self.reach.get(token[-2:], 1), len(token))
         self._special = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self._joins: dict[int, bool] = {}
-        #: Results by piece, kept for the life of a worker: counts, ids as text, decoded bytes.
+        #: Results by piece, kept for the life of a worker: counts, those of all prefixes, ids as text, decoded bytes.
         self.totals: dict[str, int] = {}
+        self.prefixes: dict = {}
         self.written: dict[str, str] = {}
         self.read_back: dict[str, bytes] = {}
 

@@ -59,7 +59,7 @@ def piece_prefix_counts(model: bpe.ByteBpe, pieces: list[str], known: dict[str,
     ends = np.concatenate([[0], np.cumsum(sizes)])
     out = np.concatenate([[base], np.concatenate(found) + np.repeat(before[:-1], sizes)]).astype(np.int32)
     distinct = set(pieces)
-    blank = {p for p in distinct if not p.strip(bpe.WHITE_CHARS)}
+    blank = {p for p in distinct if p[-1] in bpe.WHITE_CHARS and not p.strip(bpe.WHITE_CHARS)}
     for i, p in enumerate(pieces[1:], 1) if blank else ():
         if p[0] in bpe.WHITE_CHARS and pieces[i - 1] in blank and p not in model.special:
             n = len(p) - len(p.lstrip(bpe.WHITE_CHARS))
@@ -96,8 +96,7 @@ def prefix_token_counts(
 
     def count(batches):
         model = bpe.load(spec.value)
-        known: dict[str, np.ndarray] = {}
-        totals = model.totals
+        known, totals = model.prefixes, model.totals
         for batch in batches:
             texts = batch.column(1).to_pylist()
             for lo, hi in text_batches(texts):
@@ -114,7 +113,7 @@ def prefix_token_counts(
                         counts = piece_prefix_counts(model, pieces, known)
                         stored.append(counts)
                         n_tokens.append(int(counts[-1]))
-                        fit.append(int(np.flatnonzero(counts <= budget)[-1]))
+                        fit.append(len(text) if n_tokens[-1] <= budget else int(np.flatnonzero(counts <= budget)[-1]))
                         continue
                     for piece in set(pieces).difference(totals):
                         counts = [0, 1] if piece in model.special else model.prefix_counts(piece.encode())
