@@ -30,6 +30,8 @@ UNICODE_16 = {
     ),
 }
 MAX_PIECES = 500_000
+#: Pieces whose prefix counts a worker remembers: some 200 bytes each.
+MAX_PREFIXED = 1_000_000
 MAX_PAIRS = 1_000_000
 SHIFT = 20
 

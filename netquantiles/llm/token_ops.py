@@ -31,19 +31,26 @@ def _narrow(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return df.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
 
 
-def _known_counts(model: bpe.ByteBpe, piece: str, known: dict) -> np.ndarray:
-    """Token counts of the code point prefixes of one piece, the empty one left out."""
+#: Counts of a piece are kept as 16-bit numbers up to this length, and worked out anew beyond it.
+LONG_PIECE = 65_535
+
+
+def _known_counts(model: bpe.ByteBpe, piece: str, known: dict[str, bytes]) -> bytes:
+    """Token counts of the code point prefixes of one piece, the empty one left out, as raw numbers."""
     counts = known.get(piece)
     if counts is None:
         if piece in model.special:
             ends, at = [0, 1], [1] * len(piece)
         else:
-            ends, at = model.prefix_counts(piece.encode()), list(accumulate(len(c.encode()) for c in piece))
-        counts = known[piece] = np.array([ends[i] for i in at], np.int32)
+            ends, at = model.prefix_counts(piece.encode()), accumulate(len(c.encode()) for c in piece)
+        wide = len(piece) > LONG_PIECE
+        counts = np.array([ends[i] for i in at], np.int32 if wide else np.uint16).tobytes()
+        if not wide:
+            known[piece] = counts
     return counts
 
 
-def piece_prefix_counts(model: bpe.ByteBpe, pieces: list[str], known: dict[str, np.ndarray], base: int = 0) -> np.ndarray:
+def piece_prefix_counts(model: bpe.ByteBpe, pieces: list[str], known: dict[str, bytes], base: int = 0) -> np.ndarray:
     """Exact token counts of every code point prefix of the joined pieces, the empty prefix first.
 
     A prefix ends inside some piece and counts the pieces before it and its part of this one. Two kinds of prefix are
@@ -53,18 +60,24 @@ def piece_prefix_counts(model: bpe.ByteBpe, pieces: list[str], known: dict[str,
     """
     if not pieces:
         return np.array([base], np.int32)
-    found = [_known_counts(model, p, known) for p in pieces]
-    sizes = np.fromiter(map(len, found), np.int64, len(found))
-    before = base + np.concatenate([[0], np.cumsum([c[-1] for c in found])])
-    ends = np.concatenate([[0], np.cumsum(sizes)])
-    out = np.concatenate([[base], np.concatenate(found) + np.repeat(before[:-1], sizes)]).astype(np.int32)
     distinct = set(pieces)
+    new = {p: _known_counts(model, p, known) for p in distinct.difference(known)}
+    raw = list(map(known.get, pieces))
+    if any(len(p) > LONG_PIECE for p in new):
+        flat = np.concatenate([np.frombuffer(new[p], np.int32) if c is None else np.frombuffer(c, np.uint16) for p, c in zip(pieces, raw)]).astype(np.int32)
+    else:
+        flat = np.frombuffer(b"".join(raw), np.uint16).astype(np.int32)
+    sizes = np.fromiter(map(len, pieces), np.int64, len(pieces))
+    ends = np.concatenate([[0], np.cumsum(sizes)])
+    before = base + np.concatenate([[0], np.cumsum(flat[ends[1:] - 1])])
+    out = np.concatenate([[base], flat + np.repeat(before[:-1], sizes)]).astype(np.int32)
     blank = {p for p in distinct if p[-1] in bpe.WHITE_CHARS and not p.strip(bpe.WHITE_CHARS)}
     for i, p in enumerate(pieces[1:], 1) if blank else ():
         if p[0] in bpe.WHITE_CHARS and pieces[i - 1] in blank and p not in model.special:
             n = len(p) - len(p.lstrip(bpe.WHITE_CHARS))
-            run = _known_counts(model, pieces[i - 1] + p[:n], known)
-            out[ends[i] + 1 : ends[i] + n + 1] = before[i - 1] + run[-n:]
+            run = model.prefix_counts((pieces[i - 1] + p[:n]).encode())
+            at = len(pieces[i - 1].encode()) + np.cumsum([len(c.encode()) for c in p[:n]])
+            out[ends[i] + 1 : ends[i] + n + 1] = before[i - 1] + np.array(run)[at]
     for i, p in enumerate(pieces) if not distinct.isdisjoint(model.special) else ():
         if p in model.special:
             first = i
@@ -102,7 +115,7 @@ def prefix_token_counts(
             for lo, hi in text_batches(texts):
                 if len(totals) > bpe.MAX_PIECES:
                     totals.clear()
-                if len(known) > bpe.MAX_PIECES:
+                if len(known) > bpe.MAX_PREFIXED:
                     known.clear()
                 n_bytes, n_tokens, fit, stored = [], [], [], []
                 for text in texts[lo:hi]:

@@ -84,6 +84,12 @@ def test_prefixes_around_special_strings():
         assert got == [len(ids(text[:n])) for n in range(len(text) + 1)], repr(text)
 
 
+def test_prefixes_of_a_very_long_piece():
+    text = "a" * 70_000 + " end  of it"
+    got = piece_prefix_counts(MODEL, MODEL.pieces(text), {})
+    assert [int(got[n]) for n in (0, 1, 500, 70_000, 70_003, len(text))] == [len(ids(text[:n])) for n in (0, 1, 500, 70_000, 70_003, len(text))]
+
+
 def test_counts_of_null_ids_repeated_rows_and_an_empty_table(spark):
     df = spark.createDataFrame([(None, "no id"), (3, "same id"), (3, "same id"), (4, None)], "doc_id bigint, text string").withColumn("prefix_counts", F.lit("clash"))
     for store in (False, True):
