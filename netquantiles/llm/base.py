@@ -28,9 +28,11 @@ def spread(table: DataFrame) -> DataFrame:
 
 def shared_folder(spark: SparkSession) -> str:
     """The folder that all executors share: the session's ``spark.checkpoint.dir``. A temporary one stands in only
-    where the session names none, as in local tests."""
+    where a local session names none, as in tests: on a cluster other machines would not see it."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if named is None:
+        if spark.sparkContext.master.partition("[")[0] != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         named = tempfile.mkdtemp(prefix="nq-checkpoint-")
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
