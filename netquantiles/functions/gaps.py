@@ -81,3 +81,44 @@ def boundary_ranks(counts: list, boundaries: dict, key: str = "grp") -> dict:
         out[r[key]][0 if r["side"] == "left" else 1][r["gap"]] += r["n"]
     # gap g (side left) holds values with boundary g-1 <= value < boundary g
     return {k: (np.cumsum(left)[:-1], np.cumsum(right)[:-1]) for k, (left, right) in out.items()}
+
+
+def entry_positions(rows: DataFrame, entries: list, key: str) -> list:
+    """(key, value, tie, rank) of every entry (key, value, tie): the rows of its key before it by value, then tie.
+
+    Entries are few (their number is checked by the caller) and broadcast. A task counts its rows in the gaps between
+    them, where rows that share an entry's value, few or all of them, find their gap by tie; only sums of gaps leave it.
+    """
+    edges: dict = {}
+    for k, value, tie in sorted(entries):
+        edges.setdefault(k, []).append((value, tie))
+    shared = rows.sparkSession.sparkContext.broadcast({k: (np.array([v for v, _ in e], float), np.array([t for _, t in e])) for k, e in edges.items()})
+
+    def count(batches):
+        held: dict = {}
+        for batch in batches:
+            codes = batch.column(0).dictionary_encode()
+            numbers = codes.indices.to_numpy(zero_copy_only=False)
+            values, ties = (batch.column(i).to_numpy(zero_copy_only=False) for i in (1, 2))
+            for i, k in enumerate(codes.dictionary.to_pylist()):
+                if k not in shared.value:
+                    continue
+                own = numbers == i
+                x, t, (marks, mark_ties) = values[own], ties[own], shared.value[k]
+                low, high = (np.searchsorted(marks, x, side) for side in ("left", "right"))
+                gap = high.copy()
+                same = np.flatnonzero(low < high)
+                same = same[np.argsort(low[same], kind="stable")]
+                for part in np.split(same, np.flatnonzero(np.diff(low[same])) + 1) if len(same) else ():
+                    a, b = low[part[0]], high[part[0]]
+                    gap[part] = a + np.searchsorted(mark_ties[a:b], t[part], "right")
+                held[k] = held.get(k, 0) + np.bincount(gap, minlength=len(marks) + 1)
+        for k, counts in held.items():
+            at = np.flatnonzero(counts)
+            yield pa.RecordBatch.from_arrays([pa.array([k] * len(at), pa.string()), pa.array(at, pa.int64()), pa.array(counts[at], pa.int64())], names=["k", "gap", "n"])
+
+    counted = rows.select(F.col(key), F.col("value").cast("double"), "tie").mapInArrow(count, "k string, gap bigint, n bigint").groupBy("k", "gap").agg(F.sum("n").alias("n"))
+    sums = {k: np.zeros(len(e) + 1, np.int64) for k, e in edges.items()}
+    for r in counted.collect():
+        sums[r["k"]][r["gap"]] = r["n"]
+    return [(k, float(v), t, int(below)) for k, e in edges.items() for (v, t), below in zip(e, np.cumsum(sums[k]))]

@@ -49,14 +49,14 @@ def component_ledger(drawn_at: dict, topo: Topology, parts: Parts, codec: Codec)
 
 
 def clustered_summary(
-    rows: DataFrame, topo: Topology, plan: Plan, parts: Parts | None = None, codec: Codec = Codec(), merge: bool = True, strategy: str = "window",
+    rows: DataFrame, topo: Topology, plan: Plan, parts: Parts | None = None, codec: Codec = Codec(), merge: bool = True, strategy: str = "bucket",
     pack_nodes: int | None = None,
 ) -> TreeSummary:
     """Three rounds inside each component, then one round of the tree method between component roots.
 
     ``parts``: natural clusters or another cut; by default components of about the tree's height. Ranks inside a
     component are exact sums over its nodes, which in Spark is a broadcast of few values and one aggregate
-    (``strategy="bucket"``) or one window over the component.
+    (``strategy="window"``: one window over the component).
     """
     spark = rows.sparkSession
     parts = partition_tree(topo) if parts is None else parts

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from netquantiles.functions.gaps import piece_of, quantile_marks
+from netquantiles.functions.gaps import MAX_BOUNDARIES, boundary_ranks, gap_counts, piece_of, quantile_marks
 from netquantiles.operators.ranks import percent_targets
 
 
@@ -34,11 +35,14 @@ def exact_quantiles_selected(rows: DataFrame, percents=range(1, 100), pieces: in
 
 
 def exact_value_to_rank(rows: DataFrame, probes: DataFrame) -> DataFrame:
-    """(grp, x, rank): values below each probe, by one broadcast range join and a combining count."""
-    asked = probes.select(F.col("x").cast("double").alias("x")).distinct()
-    counted = rows.join(F.broadcast(asked), F.col("value") < F.col("x")).groupBy("grp", "x").agg(F.count("*").alias("rank"))
-    every = rows.select("grp").distinct().crossJoin(F.broadcast(asked))
-    return every.join(counted, ["grp", "x"], "left").select("grp", "x", F.coalesce("rank", F.lit(0)).alias("rank"))
+    """(grp, x, rank): values below each probe. Tasks count their rows between the probes; groups and probes are few,
+    which ``gap_counts`` checks."""
+    asked = sorted({float(r["x"]) for r in probes.select("x").where("x is not null").limit(MAX_BOUNDARIES + 1).collect()})
+    groups = [r["grp"] for r in rows.select("grp").distinct().limit(MAX_BOUNDARIES + 1).collect()]
+    edges = {g: np.array(asked, float) for g in groups}
+    below = boundary_ranks(gap_counts(rows, edges).collect(), edges)
+    found = [(g, x, int(n)) for g in groups for x, n in zip(asked, below[g][0])]
+    return rows.sparkSession.createDataFrame(found, f"grp {dict(rows.dtypes)['grp']}, x double, rank bigint")
 
 
 def ideal_summary(rows: DataFrame, eps: float) -> DataFrame:

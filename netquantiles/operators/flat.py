@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from netquantiles.functions.gaps import MAX_BOUNDARIES, boundary_ranks, gap_counts
+from netquantiles.functions.gaps import MAX_BOUNDARIES, entry_positions
 from netquantiles.functions.uniform import threshold, uniform32
 from netquantiles.operators import ranks
 from netquantiles.plans.rates import Plan, node_rates, node_sizes
@@ -54,27 +54,18 @@ def window_ranks(rows: DataFrame, drawn: DataFrame, key: str = "node") -> DataFr
 def bucket_ranks(rows: DataFrame, drawn: DataFrame, key: str = "node") -> DataFrame:
     """Exact local ranks without sorting or shuffling the data.
 
-    The drawn values, about sqrt(k)/eps of them, are broadcast under a size check; every task counts its rows in
-    their gaps; sums of gaps give ranks. Rows equal to a drawn value are few and are compared by tie.
+    The drawn entries, about sqrt(k)/eps of them, are broadcast if no more than ``MAX_BOUNDARIES`` (else the window
+    form runs); every task counts its rows in their gaps, ties included, and sums of gaps give ranks.
     """
     keyed = lambda df: df.withColumn("at", F.concat_ws("\x1f", "grp", F.col(key).cast("string")))
-    values = keyed(drawn).select("at", "value").distinct().collect()
-    if len(values) > MAX_BOUNDARIES:
+    entries = keyed(drawn).select("at", F.col("value").cast("double"), "tie").limit(MAX_BOUNDARIES + 1).collect()
+    if len(entries) > MAX_BOUNDARIES:
         return window_ranks(rows, drawn, key)
-    edges: dict = {}
-    for r in values:
-        edges.setdefault(r["at"], []).append(r["value"])
-    edges = {k: np.sort(np.array(v)) for k, v in edges.items()}
-    counted = boundary_ranks(gap_counts(keyed(rows).select("at", "value"), edges, "at").collect(), edges, "at")
-    table = [(at, float(v), int(below)) for at, edge in edges.items() for v, below in zip(edge, counted[at][0])]
-    below = drawn.sparkSession.createDataFrame(table, "at string, value double, below bigint")
-    marked = keyed(drawn).join(F.broadcast(below), ["at", "value"])
-    same = marked.select(F.col("grp").alias("g2"), F.col(key).alias("k2"), F.col("value").alias("v2"), F.col("tie").alias("t2"))
-    mine = rows.select(F.col("grp").alias("g1"), F.col(key).alias("k1"), F.col("value").alias("v1"), F.col("tie").alias("t1"))
-    peers = mine.join(F.broadcast(same), F.expr("g1 = g2 and k1 = k2 and v1 = v2 and t1 < t2"))
-    tied = peers.groupBy(F.col("g2").alias("grp"), F.col("k2").alias(key), F.col("v2").alias("value"), F.col("t2").alias("tie")).agg(F.count("*").alias("tied"))
-    ranked = marked.join(F.broadcast(tied), ["grp", key, "value", "tie"], "left")
-    return ranked.withColumn("rank", F.col("below") + F.coalesce("tied", F.lit(0))).drop("at", "below", "tied")
+    found = entry_positions(keyed(rows), [tuple(r) for r in entries], "at")
+    tie = dict(drawn.dtypes)["tie"]
+    ranks_of = drawn.sparkSession.createDataFrame(list(dict.fromkeys(found)), f"at string, v double, t {tie}, rank bigint")
+    marked = keyed(drawn).withColumns({"v": F.col("value").cast("double"), "t": F.col("tie")})
+    return marked.join(ranks_of, ["at", "v", "t"]).drop("at", "v", "t")
 
 
 def split_ranks(rows: DataFrame, plan: Plan, p: float) -> DataFrame:
@@ -103,7 +94,7 @@ def split_ranks(rows: DataFrame, plan: Plan, p: float) -> DataFrame:
     return hashed.mapInArrow(rank, "grp string, sample_id bigint, n_ground bigint, p double, value double, tie bigint, rhat double, u bigint")
 
 
-def local_entries(rows: DataFrame, rates: DataFrame, plan: Plan, strategy: str = "window") -> DataFrame:
+def local_entries(rows: DataFrame, rates: DataFrame, plan: Plan, strategy: str = "bucket") -> DataFrame:
     """Initial samples as entries, one sample per node."""
     drawn = draw(rows, rates, plan)
     ranked = {"window": window_ranks, "bucket": bucket_ranks}[strategy](rows, drawn)
@@ -112,8 +103,8 @@ def local_entries(rows: DataFrame, rates: DataFrame, plan: Plan, strategy: str =
     )
 
 
-def flat_summary(rows: DataFrame, plan: Plan, strategy: str = "window", rates: DataFrame | None = None) -> Summary:
-    """Rates, draw, local ranks. With ``strategy="bucket"`` the only shuffles are of counts."""
+def flat_summary(rows: DataFrame, plan: Plan, strategy: str = "bucket", rates: DataFrame | None = None) -> Summary:
+    """Rates, draw, local ranks. The only shuffles are of counts, unless ``strategy="window"`` sorts every row by node."""
     sizes = node_sizes(rows)
     rates = node_rates(sizes, plan) if rates is None else rates
     totals = sizes.groupBy("grp").agg(F.sum("n_node").alias("n"), F.count("*").alias("k"))

@@ -79,7 +79,7 @@ def summary_of(spark, states: dict, totals: DataFrame) -> Summary:
 
 
 def tree_summary(
-    rows: DataFrame, topo: Topology, plan: Plan, codec: Codec = Codec(), merge: bool = True, strategy: str = "window", pack_nodes: int | None = None
+    rows: DataFrame, topo: Topology, plan: Plan, codec: Codec = Codec(), merge: bool = True, strategy: str = "bucket", pack_nodes: int | None = None
 ) -> TreeSummary:
     """One round, leaves to root. ``merge=False`` forwards every initial sample (the flat method on a tree)."""
     sizes = node_sizes(rows)

@@ -41,12 +41,12 @@ PROBES_SQL = "probes AS (SELECT (i * 10000)::DOUBLE AS x FROM range(1, 51) t(i))
 
 @query("exact_percentiles_orders", exact_sql(orders_sql()))
 def exact_percentiles_orders(spark, sf_dir):
-    return exact_quantiles(ORDERS(spark, sf_dir))
+    return exact_quantiles_selected(ORDERS(spark, sf_dir))
 
 
 @query("exact_percentiles_events", exact_sql(EVENTS_SQL))
 def exact_percentiles_events(spark, sf_dir):
-    return exact_quantiles(events(spark, sf_dir))
+    return exact_quantiles_selected(events(spark, sf_dir))
 
 
 @query("exact_percentiles_lineitem_price", exact_sql(lineitem_sql()))
@@ -61,7 +61,7 @@ def exact_percentiles_by_flag(spark, sf_dir):
 
 @query("exact_percentiles_quantity_ties", exact_sql("SELECT 'all' AS grp, l_suppkey AS node, l_quantity AS value, l_orderkey AS tie FROM lineitem"))
 def exact_percentiles_quantity_ties(spark, sf_dir):
-    return exact_quantiles(readings(load(spark, sf_dir, "lineitem"), F.col("l_quantity"), F.col("l_suppkey"), F.col("l_orderkey")))
+    return exact_quantiles_selected(readings(load(spark, sf_dir, "lineitem"), F.col("l_quantity"), F.col("l_suppkey"), F.col("l_orderkey")))
 
 
 @query("exact_value_to_rank", f"WITH {PROBES_SQL} SELECT 'all' AS grp, x, (SELECT count(*) FROM orders WHERE o_totalprice < x) AS rank FROM probes")

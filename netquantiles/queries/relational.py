@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -14,7 +11,7 @@ from netquantiles.functions.uniform import uniform32
 from netquantiles.operators.flat import draw, flat_summary
 from netquantiles.plans.rates import Plan, node_rates, node_sizes
 from netquantiles.queries.registry import RANKED_SQL, answers_sql, entries_sql, lineitem_sql, orders_sql, query, rates_sql, u32
-from netquantiles.sources.tables import Orders, by_hash, lineitem_prices, load, readings
+from netquantiles.sources.tables import Orders, by_hash, lineitem_prices, load, readings, shared_folder
 
 ORDERS = Orders()
 
@@ -26,11 +23,6 @@ def _t(name):
 lineitem, orders, customer, supplier, nation, region, events, part = map(_t, ("lineitem", "orders", "customer", "supplier", "nation", "region", "events", "part"))
 
 
-def _folder(spark, kind):
-    shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="nq-")
-    return f"{shared.rstrip('/')}/{kind}-{uuid.uuid4().hex}"
-
-
 @query("scan_projected", "SELECT l_suppkey, l_extendedprice FROM lineitem WHERE l_quantity >= 45")
 def scan_projected(spark, sf_dir):
     return lineitem(spark, sf_dir).where("l_quantity >= 45").select("l_suppkey", "l_extendedprice")
@@ -38,28 +30,28 @@ def scan_projected(spark, sf_dir):
 
 @query("csv_roundtrip", "SELECT o_orderkey, o_totalprice FROM orders")
 def csv_roundtrip(spark, sf_dir):
-    folder = _folder(spark, "csv")
+    folder = shared_folder(spark, "csv")
     orders(spark, sf_dir).select("o_orderkey", "o_totalprice").write.option("header", True).csv(folder)
     return spark.read.schema("o_orderkey bigint, o_totalprice double").option("header", True).csv(folder)
 
 
 @query("json_roundtrip", "SELECT s_suppkey, s_name, s_acctbal FROM supplier")
 def json_roundtrip(spark, sf_dir):
-    folder = _folder(spark, "json")
+    folder = shared_folder(spark, "json")
     supplier(spark, sf_dir).select("s_suppkey", "s_name", "s_acctbal").write.json(folder)
     return spark.read.schema("s_suppkey bigint, s_name string, s_acctbal double").json(folder)
 
 
 @query("orc_roundtrip", "SELECT p_partkey, p_retailprice FROM part")
 def orc_roundtrip(spark, sf_dir):
-    folder = _folder(spark, "orc")
+    folder = shared_folder(spark, "orc")
     part(spark, sf_dir).select("p_partkey", "p_retailprice").write.orc(folder)
     return spark.read.orc(folder)
 
 
 @query("summary_roundtrip", f"WITH {entries_sql(orders_sql(), 0.05)} SELECT sample_id, tie, rhat FROM entries WHERE sample_id % 8 = 3")
 def summary_roundtrip(spark, sf_dir):
-    folder = _folder(spark, "summary")
+    folder = shared_folder(spark, "summary")
     entries = flat_summary(ORDERS(spark, sf_dir), Plan(0.05)).entries
     entries.withColumn("period", F.col("sample_id") % 8).write.partitionBy("period").parquet(folder)
     return spark.read.parquet(folder).where("period = 3").select("sample_id", "tie", "rhat")
@@ -67,7 +59,7 @@ def summary_roundtrip(spark, sf_dir):
 
 @query("summary_roundtrip_whole", f"WITH {entries_sql(orders_sql(), 0.05)} SELECT sample_id, tie, rhat FROM entries")
 def summary_roundtrip_whole(spark, sf_dir):
-    folder = _folder(spark, "summary")
+    folder = shared_folder(spark, "summary")
     entries = flat_summary(ORDERS(spark, sf_dir), Plan(0.05)).entries
     entries.withColumn("period", F.col("sample_id") % 8).write.partitionBy("period").parquet(folder)
     return spark.read.parquet(folder).select("sample_id", "tie", "rhat")

@@ -2,13 +2,11 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import functions as F
 
 from netquantiles.plans.rates import Plan
 from netquantiles.queries.registry import query
-from netquantiles.sources.tables import load
+from netquantiles.sources.tables import load, shared_folder
 from netquantiles.streaming.periodic import batch_periods, event_stream, run_available, stream_summary
 
 
@@ -16,13 +14,6 @@ from netquantiles.streaming.periodic import batch_periods, event_stream, run_ava
 LATE = "40 days"
 
 
-def _folder(spark):
-    import tempfile
-
-    shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="nq-stream-")
-    return f"{shared.rstrip('/')}/stream-{uuid.uuid4().hex}"
-
-
 def _events(spark, sf_dir):
     """events with an instant as ts: the table's timestamps have no zone, and watermarks need one."""
     return load(spark, sf_dir, "events").select(
@@ -37,7 +28,7 @@ def _plain(df, *names):
 
 def _split_events(spark, sf_dir, files: int = 4):
     """events as files in time order plus one late mark that closes all windows."""
-    folder = _folder(spark)
+    folder = shared_folder(spark, "stream")
     events = _events(spark, sf_dir)
     last = events.agg(F.max("ts").alias("ts"))
     events.repartitionByRange(files, "ts").write.parquet(f"{folder}/in")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -114,3 +116,14 @@ def lineitem_prices(spark: SparkSession, sf_dir: str, node: Column | None = None
     them again is cheaper than keeping them."""
     rows = readings(dealt(load(spark, sf_dir, "lineitem")), F.round(F.col("l_extendedprice") * 100), F.col("l_suppkey") if node is None else node, lineitem_tie(), grp)
     return rows.persist()
+
+
+def shared_folder(spark, kind: str) -> str:
+    """A new folder below the session's ``spark.checkpoint.dir``. A temporary one of this machine stands in only in
+    local mode: on a cluster other machines would not see it."""
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if named is None:
+        if spark.sparkContext.master.partition("[")[0] != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        named = tempfile.mkdtemp(prefix="nq-")
+    return f"{named.rstrip('/')}/{kind}-{uuid.uuid4().hex}"

@@ -118,3 +118,13 @@ def test_savings_interpolate(spark):
     )
     found = {(r["method"], r["eps"]): r["ratio"] for r in savings_at_error(runs).collect()}
     assert found[("a", 0.1)] == pytest.approx(10) and found[("b", 0.1)] == pytest.approx(0.1)
+
+
+def test_ranks_of_heavily_tied_entries_by_brute_force(spark):
+    from netquantiles.functions.gaps import entry_positions
+
+    table = [("a" if i % 3 else "b", float(i % 5), i * 37 % 400) for i in range(400)]
+    rows = spark.createDataFrame(table, "at string, value double, tie long").repartition(5)
+    entries = [r for r in table if r[2] % 7 == 0]
+    got = entry_positions(rows, entries, "at")
+    assert sorted(got) == sorted((k, v, t, sum(x[0] == k and x[1:] < (v, t) for x in table)) for k, v, t in entries)
