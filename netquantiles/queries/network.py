@@ -20,7 +20,7 @@ from netquantiles.plans.rates import Plan, node_rates, node_sizes
 from netquantiles.queries.registry import entries_sql, lineitem_sql, orders_sql, query, rates_sql, u32
 from netquantiles.sources import topology as T
 from netquantiles.sources.tables import Orders, by_hash, by_value, dealt, lineitem_prices, lineitem_tie, load, readings
-from netquantiles.workloads.grid import RUNS, run_grid, run_method
+from netquantiles.workloads.grid import run_grid, run_method
 
 K = 256
 
@@ -376,16 +376,10 @@ def header_policy_ledger(spark, sf_dir):
     return spark.createDataFrame([(b["total_bytes"] > a["total_bytes"], a["total_items"] == b["total_items"])], "headers_cost_more boolean, same_items boolean")
 
 
-_GRIDS: dict = {}
-
-
-def grid(spark, sf_dir):
-    """The runs that several reports read: twelve rows, kept for the life of the application."""
-    key = (spark.sparkContext.applicationId, sf_dir)
-    if key not in _GRIDS:
-        rows, topo = hashed(spark, sf_dir)
-        _GRIDS[key] = [tuple(r) for r in run_grid(rows, topo, (0.2, 0.05, 0.02), "hashed", 1 << 24).collect()]
-    return spark.createDataFrame(_GRIDS[key], RUNS)
+def grid(spark, sf_dir, eps_list=(0.2, 0.05, 0.02)):
+    """The runs that several reports read, worked out anew by each of them."""
+    rows, topo = hashed(spark, sf_dir)
+    return run_grid(rows, topo, eps_list, "hashed", 1 << 24)
 
 
 @query("frontier_small")
@@ -411,7 +405,7 @@ def savings_at_equal_error(spark, sf_dir):
 
 @query("sampling_beats_digests", "SELECT true AS tree_cheapest")
 def sampling_beats_digests(spark, sf_dir):
-    runs = grid(spark, sf_dir).where("eps = 0.02")
+    runs = grid(spark, sf_dir, (0.02,))
     own, other = F.max(F.when(F.col("method").isin("tree", "clustered"), F.col("total_bytes"))), F.min(F.when(~F.col("method").isin("tree", "clustered"), F.col("total_bytes")))
     return runs.agg((other > 4 * own).alias("tree_cheapest"))
 

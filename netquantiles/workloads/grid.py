@@ -24,7 +24,7 @@ def answers_of(rows: DataFrame, method, run) -> DataFrame:
     return rows.sparkSession.createDataFrame(found, "grp string, phi int, value double")
 
 
-def run_method(name: str, rows: DataFrame, topo: Topology, plan: Plan, n: int, universe: int, codec: Codec = Codec(), strategy: str = "window"):
+def run_method(name: str, rows: DataFrame, topo: Topology, plan: Plan, n: int, universe: int, codec: Codec = Codec(), strategy: str = "bucket"):
     """(answers, ledger) of one method by name."""
     if name in ("tree", "clustered", "forward_flat"):
         run = clustered_summary(rows, topo, plan, codec=codec, strategy=strategy) if name == "clustered" else tree_summary(rows, topo, plan, codec=codec, merge=name == "tree", strategy=strategy)
@@ -37,12 +37,16 @@ def run_method(name: str, rows: DataFrame, topo: Topology, plan: Plan, n: int, u
 def run_grid(rows: DataFrame, topo: Topology, eps_list, data: str, universe: int, methods=SERIES, seed: int = 42, codec: Codec = Codec(), boost: float = 1.0) -> DataFrame:
     """One row of ``RUNS`` per method and eps; ``clamped`` marks runs whose rate reached one."""
     rows = rows.persist()
-    n = rows.count()
     out = []
-    for eps in eps_list:
-        for name in methods:
-            plan = Plan(eps, boost=boost, seed=seed)
-            answers, ledger = run_method(name, rows, topo, plan, n, universe, codec)
-            cost, error = measures(ledger).first(), error_report(answers, rows).first()
-            out.append((name, data, topo.k, topo.height, float(eps), seed, cost["total_bytes"], cost["max_node_bytes"], cost["total_items"], error["avg_error"], error["max_error"], choose_rate(plan, topo.k, n) >= 1.0))
+    try:
+        n = rows.count()
+        for eps in eps_list:
+            for name in methods:
+                plan = Plan(eps, boost=boost, seed=seed)
+                answers, ledger = run_method(name, rows, topo, plan, n, universe, codec)
+                cost, error = measures(ledger).first(), error_report(answers, rows).first()
+                clamped = choose_rate(plan, topo.k, n) >= 1.0
+                out.append((name, data, topo.k, topo.height, float(eps), seed, cost["total_bytes"], cost["max_node_bytes"], cost["total_items"], error["avg_error"], error["max_error"], clamped))
+    finally:
+        rows.unpersist()
     return rows.sparkSession.createDataFrame(out, RUNS)
