@@ -7,6 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from netquantiles.functions.uniform import uniform01
 from netquantiles.operators.flat import Summary, flat_summary
 from netquantiles.plans.rates import Plan
 from netquantiles.sources.tables import readings
@@ -39,7 +40,8 @@ def sample_quantile_agg(percents=(25, 50, 75)):
 
 
 def register_functions(spark: SparkSession) -> None:
-    """Table functions ``routing_tree(k, degree, seed)`` and ``dyadic_ranges(value, levels)`` for SQL."""
+    """Table functions ``routing_tree(k, degree, seed)``, ``dyadic_ranges(value, levels)`` and
+    ``summary_quantiles(TABLE(entries with n) PARTITION BY grp)`` for SQL, and the function ``uniform01(tie)`` of seed 42."""
 
     @F.udtf(returnType="node bigint, parent bigint, depth int")
     class RoutingTree:
@@ -57,5 +59,29 @@ def register_functions(spark: SparkSession) -> None:
             for lvl in range(levels + 1):
                 yield lvl, value >> (levels - lvl)
 
+    @F.udtf(returnType="grp string, phi int, target_rank bigint, value double, rank_est double")
+    class SummaryQuantiles:
+        def __init__(self):
+            self.rows = []
+
+        def eval(self, row):
+            self.rows.append((row["grp"], row["n"], row["sample_id"], row["n_ground"], row["p"], row["value"], row["tie"], row["rhat"], row["u"]))
+
+        def terminate(self):
+            from netquantiles.operators.merge import Sample, swept
+
+            if not self.rows:
+                return
+            grp, n, frame = self.rows[0][0], self.rows[0][1], pd.DataFrame(self.rows, columns=["grp", "n", "at", "ground", "p", "value", "tie", "rank", "u"])
+            parts = frame.sort_values(["value", "tie"]).groupby("at")
+            value, estimate = swept([Sample(int(g["ground"].iloc[0]), float(g["p"].iloc[0]), *(g[c].to_numpy() for c in ("value", "tie", "rank", "u")), name=int(at)) for at, g in parts])
+            estimate = np.round(estimate, 6)
+            for q in range(1, 100):
+                target = q * n // 100
+                i = int(np.argmin(np.abs(estimate - target)))
+                yield grp, q, target, float(value[i]), float(estimate[i])
+
+    spark.udtf.register("summary_quantiles", SummaryQuantiles)
     spark.udtf.register("routing_tree", RoutingTree)
     spark.udtf.register("dyadic_ranges", DyadicRanges)
+    spark.udf.register("uniform01", uniform01(42))

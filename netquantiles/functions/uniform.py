@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -17,6 +18,17 @@ def uniform32(tie: Column, seed: int, fast: bool = False) -> Column:
     return F.conv(F.substring(digest, 1, 8), 16, 10).cast("long")
 
 
+def uniform01(seed: int):
+    """A vectorised function of keys: ``uniform32`` over 2^32, the same numbers, for use outside built-in expressions."""
+    import hashlib
+
+    @F.pandas_udf("double")
+    def draw(ties: pd.Series) -> pd.Series:
+        return pd.Series([None if t is None else int(hashlib.md5(f"{seed}:{t}".encode()).hexdigest()[:8], 16) / SPAN for t in ties.astype(object).where(ties.notna(), None)], dtype="float64")
+
+    return draw
+
+
 def hash_key(*columns: Column) -> Column:
     """A 60-bit key of several columns, for tables without a unique one."""
     joined = F.concat_ws("|", *[c.cast("string") for c in columns])

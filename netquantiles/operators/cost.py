@@ -45,6 +45,19 @@ def by_phase(ledger: DataFrame) -> DataFrame:
     return ledger.groupBy("method", "phase").agg(F.sum("items").alias("items"), F.sum("bytes").alias("bytes"), F.count("*").alias("links"))
 
 
+def setup_ledger(topology: DataFrame, codec: Codec = Codec()) -> DataFrame:
+    """What it takes before a quantile run, apart from its own ledger, on a (node, parent) tree.
+
+    Phase ``setup`` cuts the tree: every node tells its parent the size of what is open below it, and hears the name of
+    its component. Phase ``discover`` finds n and k: both counts go up, both totals come down. O(k) messages each.
+    """
+    links = topology.where("parent is not null").select(F.col("node").alias("src"), F.col("parent").alias("dst"))
+    steps = F.array(*[F.struct(F.lit(p).alias("phase"), F.lit(up).alias("up"), F.lit(i).cast("long").alias("items")) for p, i in (("setup", 1), ("discover", 2)) for up in (True, False)])
+    sent = links.select("src", "dst", F.explode(steps).alias("s")).select("src", "dst", "s.*")
+    ends = {"src": F.when(F.col("up"), F.col("src")).otherwise(F.col("dst")), "dst": F.when(F.col("up"), F.col("dst")).otherwise(F.col("src"))}
+    return sent.withColumns(ends).select(F.lit("network").alias("method"), "phase", "src", "dst", "items", (F.col("items") * codec.rank_bytes).alias("bytes"))
+
+
 def silent_nodes(ledger: DataFrame, nodes: DataFrame) -> DataFrame:
     """Nodes that sent no value."""
     talking = ledger.where("items > 0").select(F.col("src").alias("node")).distinct()

@@ -18,6 +18,19 @@ def exact(values: np.ndarray):
     return v, at, at, len(v)
 
 
+def ranked_from_counts(values: np.ndarray, counts: np.ndarray, budget: int):
+    """The pruned summary of counted values, without spelling their copies out: the values at the ranks it keeps."""
+    order = np.argsort(values)
+    upto = np.cumsum(counts[order])
+    n = int(upto[-1])
+    ranks = np.arange(1, n + 1) if n <= budget + 1 else wanted_ranks(n, budget)
+    return values[order][np.searchsorted(upto, ranks)], ranks, ranks, n
+
+
+def wanted_ranks(n: int, budget: int) -> np.ndarray:
+    return np.unique(np.concatenate([[1], np.ceil(np.arange(1, budget + 1) * n / budget).astype(np.int64)]))
+
+
 def combined(a, b):
     """One summary of both: an entry adds the bounds of its neighbours in the other."""
     parts = []
@@ -36,9 +49,7 @@ def pruned(s, budget: int):
     v, lo, hi, n = s
     if len(v) <= budget + 1:
         return s
-    wanted = np.unique(np.concatenate([[1], np.ceil(np.arange(1, budget + 1) * n / budget).astype(np.int64)]))
-    keep = nearest(lo, hi, wanted)
-    keep = np.unique(keep)
+    keep = np.unique(nearest(lo, hi, wanted_ranks(n, budget)))
     return v[keep], lo[keep], hi[keep], n
 
 
@@ -56,17 +67,20 @@ class IntervalSummary(Method):
     """variant "height": one summary, pruned at every hop to h/eps. "log2": one summary per size class, equal classes
     joined and pruned to log2(n)/eps. "loghe": as "log2" with twice that budget, and a node drops the classes below a
     quarter of eps * (values below it) / h, so that about log(h/eps) classes travel; what is dropped counts as lost.
+    "fitted": as "loghe" with ``per_eps`` / eps entries a class: the published bound leaves its constant open, and its
+    worst case lies far above the errors met, so this constant is fitted to an average error near eps / 2.
     """
 
     columns = ("value",)
+    counted = True
 
-    def __init__(self, variant: str, eps: float, n: int, h: int, codec: Codec = Codec()):
+    def __init__(self, variant: str, eps: float, n: int, h: int, codec: Codec = Codec(), per_eps: float = 1.0):
         self.name, self.variant, self.eps, self.h, self.codec = f"interval_{variant}", variant, eps, max(1, h), codec
         bits = max(1.0, math.log2(max(2, n)))
-        self.budget = math.ceil({"height": self.h, "log2": bits, "loghe": 2 * bits}[variant] / eps)
+        self.budget = math.ceil({"height": self.h, "log2": bits, "loghe": 2 * bits, "fitted": per_eps}[variant] / eps)
 
     def own(self, grp, node, columns):
-        s = exact(columns["value"])
+        s = ranked_from_counts(columns["value"], columns["cnt"], self.budget) if "cnt" in columns else exact(columns["value"])
         return [s], 0, s[3]
 
     def join(self, grp, states, n_below):
@@ -88,7 +102,7 @@ class IntervalSummary(Method):
                 by_class.setdefault(new[3].bit_length() - 1, []).append(pruned(new, self.budget))
             c += 1
         left = [s for c in sorted(by_class) for s in by_class[c]]
-        if self.variant == "loghe":
+        if self.variant in ("loghe", "fitted"):
             limit = self.eps * n / (4 * self.h)
             dropped = [s for s in left if s[3] < limit and s is not left[-1]]
             lost += sum(s[3] for s in dropped)

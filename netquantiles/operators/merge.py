@@ -91,3 +91,16 @@ def cascade(samples: list[Sample], limit: float, eps: float, boost: float = 1.0)
         done += held
         c += 1
     return small + done
+
+
+def swept(samples: list[Sample]) -> tuple[np.ndarray, np.ndarray]:
+    """The entries' values in order, and their estimated ranks among all ground sets, by one sweep."""
+    held = [s for s in samples if len(s)]
+    if not held:
+        return np.zeros(0), np.zeros(0)
+    value, tie, rank = (np.concatenate([getattr(s, c) for s in held]) for c in ("value", "tie", "rank"))
+    own = np.concatenate([np.concatenate([[0.0], s.rank[:-1] + 1 / s.p]) for s in held])
+    after = np.concatenate([s.rank + 1 / s.p for s in held])
+    order = np.lexsort((tie, value))
+    rise = (after - own)[order]
+    return value[order], np.cumsum(rise) - rise - own[order] + rank[order]

@@ -23,10 +23,12 @@ OUT = "grp string, kind string, src bigint, dst bigint, items bigint, bytes bigi
 
 class Method:
     """A method says what a node makes of its own rows, how it joins that with its children's messages, and what a
-    message costs. States travel pickled between tasks."""
+    message costs. States travel pickled between tasks. A ``counted`` method takes equal values of a node as one with
+    a count (column ``cnt``); every node's own state is then worked out in a task of its own before the walk."""
 
     name = "method"
     columns: tuple[str, ...] = ()
+    counted = False
 
     def own(self, grp: str, node: int, columns: dict[str, np.ndarray]):
         raise NotImplementedError
@@ -64,9 +66,24 @@ def _walk(method: Method, grp: str, nodes, parent, own: dict, inbox: dict):
             inbox.setdefault(up, []).append(state)
 
 
+def _counted_states(rows: DataFrame, method: Method) -> DataFrame:
+    """(grp, node, state): equal values are counted by built-ins, so no raw row reaches a walk."""
+
+    def of_node(table: pa.Table) -> pa.Table:
+        grp, node = table.column("grp")[0].as_py(), table.column("node")[0].as_py()
+        state = method.own(grp, node, {c: table.column(c).to_numpy() for c in (*method.columns, "cnt")})
+        return pa.table({"grp": pa.array([grp], pa.string()), "node": pa.array([node], pa.int64()), "state": pa.array([pickle.dumps(state, 4)], pa.binary())})
+
+    counted = rows.groupBy("grp", "node", *method.columns).agg(F.count("*").alias("cnt"))
+    return counted.groupBy("grp", "node").applyInArrow(of_node, "grp string, node bigint, state binary")
+
+
 def run_in_network(rows: DataFrame, topo: Topology, method: Method, pack_nodes: int | None = None) -> Run:
     """``rows``: grp, node and the method's columns, each on its node."""
     spark = rows.sparkSession
+    columns = method.columns
+    if method.counted:
+        rows, columns = _counted_states(rows, method), ("state",)
     most = max(1, topo.k // (4 * max(1, spark.sparkContext.defaultParallelism))) if pack_nodes is None else pack_nodes
     pack = subtree_packs(topo, most)
     place = np.empty(len(topo.parent), np.int64)
@@ -89,6 +106,8 @@ def run_in_network(rows: DataFrame, topo: Topology, method: Method, pack_nodes:
              "items": pa.array(items, pa.int64()), "bytes": pa.array(size, pa.int64()), "payload": pa.array(load, pa.binary())})
 
     def own_states(table: pa.Table, grp: str) -> dict:
+        if method.counted:
+            return {v: pickle.loads(s) for v, s in zip(table.column("node").to_pylist(), table.column("state").to_pylist())}
         columns = {c: table.column(c).to_numpy() for c in ("node", *method.columns)}
         order = np.argsort(columns["node"], kind="stable")
         columns = {c: v[order] for c, v in columns.items()}
@@ -113,7 +132,7 @@ def run_in_network(rows: DataFrame, topo: Topology, method: Method, pack_nodes:
         return results(grp, _walk(method, grp, nodes, parent, own_states(left, grp), inbox), set(nodes))
 
     of_node = spark.createDataFrame([(int(v), int(pack[v])) for v in topo.bottom_up], "node bigint, pack bigint")
-    placed = rows.select("grp", "node", *method.columns).join(F.broadcast(of_node), "node")
+    placed = rows.select("grp", "node", *columns).join(F.broadcast(of_node), "node")
     low = placed.where("pack >= 0").groupBy("grp", "pack").applyInArrow(subtree, OUT).persist()
     messages = low.where("payload is not null and dst >= 0").select("grp", "src", "dst", "payload")
     high = placed.where("pack < 0").drop("pack").groupBy("grp").cogroup(messages.groupBy("grp")).applyInArrow(top, OUT).persist()

@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -46,6 +47,7 @@ def compress(ids: np.ndarray, counts: np.ndarray, u: int, cap: int) -> tuple[np.
 
 class TrieDigest(Method):
     columns = ("value",)
+    counted = True
 
     def __init__(self, eps: float, u: int, codec: Codec = Codec()):
         if u & (u - 1):
@@ -54,8 +56,11 @@ class TrieDigest(Method):
         self.factor = max(1, math.ceil(math.log2(u) / eps))
 
     def own(self, grp, node, columns):
-        values, counts = np.unique(np.clip(columns["value"].astype(np.int64), 0, self.u - 1), return_counts=True)
-        return values + self.u, counts.astype(np.int64), int(counts.sum())
+        clipped = np.clip(columns["value"].astype(np.int64), 0, self.u - 1)
+        values, at = np.unique(clipped, return_inverse=True)
+        counts = np.bincount(at, weights=columns.get("cnt"), minlength=len(values)).astype(np.int64)
+        n = int(counts.sum())
+        return (*compress(values + self.u, counts, self.u, n // self.factor), n)
 
     def join(self, grp, states, n_below):
         ids, at = np.unique(np.concatenate([s[0] for s in states]), return_inverse=True)
@@ -77,6 +82,50 @@ class TrieDigest(Method):
         return [(q, float(right[order][i])) for q, i in zip(percents, at)]
 
 
+def trie_digest_agg(rows: DataFrame, eps: float, u: int, block: int = 4096) -> DataFrame:
+    """(grp, lvl, pos, cnt): the digest of every group, the same as ``flat_digest`` gives, for large universes.
+
+    Values are counted by built-ins; blocks of ``block`` neighbouring values are compressed each in a task of its own,
+    and the roots of the blocks (at most u / block a group) with what the blocks keep (O(log u / eps)) in one a group.
+    Values outside [0, u) count as its ends.
+    """
+    block = min(block, u)
+    base, factor = (u // block).bit_length() - 1, max(1, math.ceil(math.log2(u) / eps))
+    out = "grp string, lvl int, pos bigint, cnt bigint, cap bigint"
+
+    def levels(ids):
+        lvl = np.floor(np.log2(ids)).astype(np.int64)
+        return lvl, ids - (1 << lvl)
+
+    def packed(grp, lvl, pos, cnt, cap):
+        n = len(pos)
+        return pa.table({"grp": pa.array([grp] * n, pa.string()), "lvl": pa.array(lvl, pa.int32()), "pos": pa.array(pos, pa.int64()), "cnt": pa.array(cnt, pa.int64()), "cap": pa.array([cap] * n, pa.int64())})
+
+    def of_block(table):
+        grp, own, cap = table.column("grp")[0].as_py(), table.column("block")[0].as_py(), table.column("cap")[0].as_py()
+        pos, cnt = (table.column(c).to_numpy() for c in ("pos", "cnt"))
+        ids, counts = compress(pos - own * block + block, cnt, block, cap)
+        lvl, at = levels(ids)
+        return packed(grp, lvl + base, own * (1 << lvl) + at, counts, cap)
+
+    def of_group(table):
+        grp, cap = table.column("grp")[0].as_py(), table.column("cap")[0].as_py()
+        lvl, pos, cnt = (table.column(c).to_numpy() for c in ("lvl", "pos", "cnt"))
+        roots = lvl == base
+        if not roots.any():
+            return table
+        ids, counts = compress(pos[roots] + (1 << base), cnt[roots], 1 << base, cap)
+        up, at = levels(ids)
+        return packed(grp, *(np.concatenate(x) for x in ((lvl[~roots], up), (pos[~roots], at), (cnt[~roots], counts))), cap)
+
+    place = F.least(F.greatest(F.floor("value").cast("long"), F.lit(0)), F.lit(u - 1))
+    counted = rows.groupBy("grp", place.alias("pos")).agg(F.count("*").alias("cnt"))
+    caps = counted.groupBy("grp").agg(F.floor(F.sum("cnt") / factor).cast("long").alias("cap"))
+    placed = counted.join(caps, "grp").withColumn("block", F.floor(F.col("pos") / block).cast("long"))
+    low = placed.groupBy("grp", "block").applyInArrow(of_block, out)
+    return low.groupBy("grp").applyInArrow(of_group, out).drop("cap")
+
+
 def flat_digest(rows: DataFrame, eps: float, u: int) -> DataFrame:
     """(grp, lvl, pos, cnt): the digest of all rows as one plan, a sum and a join per level; for small universes."""
     levels = u.bit_length() - 1

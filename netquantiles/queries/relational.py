@@ -7,10 +7,12 @@ from pyspark.sql.window import Window
 
 from netquantiles.functions.gaps import MAX_BOUNDARIES, piece_of
 from netquantiles.functions.surface import quantiles_sql, register_functions, register_views, sample_quantile_agg
-from netquantiles.functions.uniform import uniform32
+from netquantiles.functions.uniform import uniform01, uniform32
+from netquantiles.operators.cost import setup_ledger
 from netquantiles.operators.flat import draw, flat_summary
 from netquantiles.plans.rates import Plan, node_rates, node_sizes
 from netquantiles.queries.registry import RANKED_SQL, answers_sql, entries_sql, lineitem_sql, orders_sql, query, rates_sql, u32
+from netquantiles.sources.topology import hierarchy
 from netquantiles.sources.tables import Orders, by_hash, lineitem_prices, load, readings, shared_folder
 
 ORDERS = Orders()
@@ -393,3 +395,24 @@ def udtf_routing_tree(spark, sf_dir):
     register_functions(spark)
     tree = spark.sql("SELECT * FROM routing_tree(200, 12.0D, 3)")
     return tree.agg((F.count_if(F.col("parent").isNull()) == 1).alias("one_root"), (F.count_if(F.col("depth") == 0) == 1).alias("parents_known"))
+
+
+@query("udf_uniform01", f"SELECT o_orderkey, {u32(chr(39) + '42:' + chr(39) + ' || o_orderkey')} / 4294967296.0::DOUBLE AS u FROM orders")
+def udf_uniform01(spark, sf_dir):
+    return orders(spark, sf_dir).select("o_orderkey", uniform01(42)("o_orderkey").alias("u"))
+
+
+@query("udtf_summary_quantiles", f"WITH {entries_sql(orders_sql(), 0.05)}, {RANKED_SQL}, {answers_sql()} SELECT grp, phi, target_rank, value, rank_est FROM answers")
+def udtf_summary_quantiles(spark, sf_dir):
+    register_functions(spark)
+    summary = flat_summary(ORDERS(spark, sf_dir), Plan(0.05))
+    summary.entries.join(F.broadcast(summary.totals.select("grp", "n")), "grp").createOrReplaceTempView("nq_entries_n")
+    return spark.sql("SELECT * FROM summary_quantiles(TABLE(nq_entries_n) PARTITION BY grp)")
+
+
+@query("ledger_csv", "SELECT count(*) * 4 AS links, count(*) * 24 AS bytes FROM (SELECT s_suppkey FROM supplier UNION ALL SELECT n_nationkey FROM nation UNION ALL SELECT r_regionkey FROM region)")
+def ledger_csv(spark, sf_dir):
+    folder = shared_folder(spark, "ledger")
+    ledger = setup_ledger(hierarchy(spark, region(spark, sf_dir), nation(spark, sf_dir), supplier(spark, sf_dir)))
+    ledger.write.option("header", True).csv(folder)
+    return spark.read.schema(ledger.schema).option("header", True).csv(folder).agg(F.count("*").alias("links"), F.sum("bytes").alias("bytes"))

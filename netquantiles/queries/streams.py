@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from netquantiles.plans.rates import Plan
 from netquantiles.queries.registry import query
 from netquantiles.sources.tables import load, shared_folder
-from netquantiles.streaming.periodic import batch_periods, event_stream, run_available, stream_summary
+from netquantiles.streaming.periodic import batch_periods, event_stream, run_available, run_batches, run_counted, stream_summary, summary_state
 
 
 #: Files of one write may come in any order, so rows may be as late as the whole span.
@@ -26,14 +26,16 @@ def _plain(df, *names):
     return df.withColumns({n: F.col(n).cast("timestamp_ntz") for n in names or ("start",)})
 
 
-def _split_events(spark, sf_dir, files: int = 4):
-    """events as files in time order plus one late mark that closes all windows."""
+def _split_events(spark, sf_dir, files: int = 4, mark: bool = True):
+    """events as files in time order plus, if asked for, one late mark that closes all windows."""
     folder = shared_folder(spark, "stream")
     events = _events(spark, sf_dir)
     last = events.agg(F.max("ts").alias("ts"))
     events.repartitionByRange(files, "ts").write.parquet(f"{folder}/in")
-    mark = last.select((F.col("ts") + F.expr("interval 100 days")).alias("ts"), F.lit("mark").alias("grp"), F.lit(0.0).alias("value"), F.lit(-1).cast("long").alias("tie"), F.lit(-1).cast("long").alias("user_id"), F.lit("mark").alias("event_type"))
-    mark.coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    if not mark:
+        return folder, events.schema
+    row = last.select((F.col("ts") + F.expr("interval 100 days")).alias("ts"), F.lit("mark").alias("grp"), F.lit(0.0).alias("value"), F.lit(-1).cast("long").alias("tie"), F.lit(-1).cast("long").alias("user_id"), F.lit("mark").alias("event_type"))
+    row.coalesce(1).write.mode("append").parquet(f"{folder}/in")
     return folder, events.schema
 
 
@@ -91,3 +93,37 @@ def stream_daily_percentiles(spark, sf_dir):
 def stream_batch_twin(spark, sf_dir):
     events = _events(spark, sf_dir).select("ts", "grp", "value", "tie")
     return _plain(batch_periods(events, percents=(25, 50, 75)))
+
+
+def _daily(spark, sf_dir, folder, schema, eps: float = 0.05):
+    """The stream of daily summaries over a folder's files; its hints need be right within a constant factor only."""
+    plan = Plan(eps, n=max(1, _events(spark, sf_dir).count() // 30), k=4, boost=2.0)
+    return stream_summary(event_stream(spark, f"{folder}/in", schema).select("ts", "grp", "value", "tie"), plan, late=LATE)
+
+
+@query("stream_late_drop", "SELECT count(*) AS kept, count(*) AS dropped FROM events")
+def stream_late_drop(spark, sf_dir):
+    """Every event once more after the mark has closed all windows: the second ones are dropped and counted. The engine
+    judges lateness by the watermark of one batch before, so a second mark stands between."""
+    folder, schema = _split_events(spark, sf_dir)
+    spark.read.schema(schema).parquet(f"{folder}/in").where("grp = 'mark'").coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    _events(spark, sf_dir).write.mode("append").parquet(f"{folder}/in")
+    done, late = run_counted(_daily(spark, sf_dir, folder, schema), f"{folder}/out", f"{folder}/state")
+    sizes = done.where("grp = 'all'").select("start", "n").distinct()
+    return sizes.agg(F.sum("n").alias("kept"), F.lit(late).cast("long").alias("dropped"))
+
+
+@query("stream_summary_state", "SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n, true AS small FROM events GROUP BY 1")
+def stream_summary_state(spark, sf_dir):
+    """What open windows hold: every row is counted, and no more entries than rows or a few over eps times classes."""
+    folder, schema = _split_events(spark, sf_dir, mark=False)
+    run_available(_daily(spark, sf_dir, folder, schema), f"{folder}/out", f"{folder}/state")
+    held = summary_state(spark, f"{folder}/state")
+    return _plain(held.select("start", "n", (F.col("entries") <= F.least(F.col("n"), 4 * (F.col("samples") + 1) / F.lit(0.05))).alias("small")))
+
+
+@query("stream_foreach_batch", "SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n, 99::BIGINT AS answers FROM events GROUP BY 1")
+def stream_foreach_batch(spark, sf_dir):
+    folder, schema = _split_events(spark, sf_dir)
+    done = run_batches(_daily(spark, sf_dir, folder, schema), f"{folder}/out", f"{folder}/state")
+    return _plain(done.where("grp = 'all'").groupBy("start", "n").agg(F.count("*").alias("answers")))

@@ -162,6 +162,12 @@ def geometric(k: int, degree: float = 12.0, seed: int = 1) -> Topology:
     return Topology(breadth_first(edges, k, int(rng.integers(k))), spots[:, 0], spots[:, 1])
 
 
+def splits(df: DataFrame, fan_in: int) -> Topology:
+    """The input splits of a table as a tree of the given fan-in, split 0 at its root; node numbers are those that
+    ``tables.by_split`` gives to the rows of the same plan."""
+    return kary(max(1, df.rdd.getNumPartitions()), fan_in)
+
+
 # -- the same in Spark -----------------------------------------------------------------------------------------
 
 

@@ -16,7 +16,7 @@ from pyspark.sql.streaming.state import GroupStateTimeout
 from pyspark.sql.window import Window
 
 from netquantiles.functions.uniform import uniform32
-from netquantiles.operators.merge import SPAN, Sample, cascade
+from netquantiles.operators.merge import SPAN, Sample, cascade, swept
 from netquantiles.plans.rates import Plan
 
 ANSWER = "grp string, start timestamp, n bigint, phi int, value double"
@@ -25,16 +25,10 @@ ANSWER = "grp string, start timestamp, n bigint, phi int, value double"
 def answers_from(samples: list[Sample], percents) -> list[tuple[int, int, float]]:
     """(n, phi, value) from samples, by one sweep over their entries."""
     n = sum(s.n for s in samples)
-    held = [s for s in samples if len(s)]
-    if not held:
+    value, estimate = swept(samples)
+    if not len(value):
         return []
-    value, tie, rank = (np.concatenate([getattr(s, c) for s in held]) for c in ("value", "tie", "rank"))
-    own = np.concatenate([np.concatenate([[0.0], s.rank[:-1] + 1 / s.p]) for s in held])
-    after = np.concatenate([s.rank + 1 / s.p for s in held])
-    order = np.lexsort((tie, value))
-    rise = (after - own)[order]
-    estimate = np.cumsum(rise) - rise - own[order] + rank[order]
-    return [(n, q, float(value[order][np.argmin(np.abs(estimate - q * n // 100))])) for q in percents]
+    return [(n, q, float(value[np.argmin(np.abs(estimate - q * n // 100))])) for q in percents]
 
 
 def stream_summary(events: DataFrame, plan: Plan, every: str = "1 day", late: str = "1 hour", percents=range(1, 100)) -> DataFrame:
@@ -71,6 +65,18 @@ def stream_summary(events: DataFrame, plan: Plan, every: str = "1 day", late: st
     return rows.groupBy("grp", "start").applyInPandasWithState(update, ANSWER, "state binary", "append", GroupStateTimeout.EventTimeTimeout)
 
 
+def summary_state(spark, checkpoint: str) -> DataFrame:
+    """(grp, start, n, samples, entries): what every open window of a ``stream_summary`` holds, from its checkpoint."""
+
+    def opened(frames):
+        for frame in frames:
+            held = [pickle.loads(s)[0] for s in frame["state"]]
+            yield pd.DataFrame({"grp": frame["grp"], "start": frame["start"], "n": [sum(s.n for s in h) for h in held], "samples": [len(h) for h in held], "entries": [sum(len(s) for s in h) for h in held]})
+
+    kept = spark.read.format("statestore").load(checkpoint)
+    return kept.select("key.grp", "key.start", F.col("value.groupState.state").alias("state")).mapInPandas(opened, "grp string, start timestamp, n bigint, samples bigint, entries bigint")
+
+
 def batch_periods(events: DataFrame, every: str = "1 day", percents=range(1, 100)) -> DataFrame:
     """The exact answers of every window, for comparison: (grp, start, n, phi, value)."""
     framed = events.withColumn("start", F.window("ts", every)["start"])
@@ -89,3 +95,22 @@ def run_available(result: DataFrame, folder: str, checkpoint: str, mode: str = "
     query = result.writeStream.outputMode(mode).format("parquet").option("path", folder).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
     return result.sparkSession.read.schema(result.schema).parquet(folder)
+
+
+def run_counted(result: DataFrame, folder: str, checkpoint: str) -> tuple[DataFrame, int]:
+    """As ``run_available``, with the number of rows that came after their watermark and were dropped."""
+    query = result.writeStream.outputMode("append").format("parquet").option("path", folder).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    late = sum(op.numRowsDroppedByWatermark for progress in query.recentProgress for op in progress.stateOperators)
+    return result.sparkSession.read.schema(result.schema).parquet(folder), late
+
+
+def run_batches(result: DataFrame, folder: str, checkpoint: str) -> DataFrame:
+    """Every micro-batch into a folder of its own, which a repeated batch overwrites: results are there once."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/batch={number}")
+
+    query = result.writeStream.outputMode("append").foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return result.sparkSession.read.schema(result.schema).parquet(f"{folder}/batch=*")

@@ -14,7 +14,7 @@ from netquantiles.operators.trie_digest import TrieDigest
 from netquantiles.plans.rates import Plan, choose_rate
 from netquantiles.sources.topology import Topology
 
-SERIES = ("tree", "clustered", "trie_digest", "interval_loghe")
+SERIES = ("tree", "clustered", "trie_digest", "interval_fitted")
 RUNS = "method string, data string, k bigint, h int, eps double, seed int, total_bytes bigint, max_node_bytes bigint, total_items bigint, avg_error double, max_error double, clamped boolean"
 
 

@@ -128,3 +128,44 @@ def test_ranks_of_heavily_tied_entries_by_brute_force(spark):
     entries = [r for r in table if r[2] % 7 == 0]
     got = entry_positions(rows, entries, "at")
     assert sorted(got) == sorted((k, v, t, sum(x[0] == k and x[1:] < (v, t) for x in table)) for k, v, t in entries)
+
+
+def test_grouped_digest_equals_the_flat_one(spark):
+    from netquantiles.operators.trie_digest import flat_digest, trie_digest_agg
+
+    rows = spark.createDataFrame([("a" if i % 4 else "b", 0, float(i * i % 64), i) for i in range(900)], READINGS)
+    want = flat_digest(rows, 0.2, 64)
+    for block in (1, 8, 64):
+        assert differ(want, trie_digest_agg(rows, 0.2, 64, block)) == 0
+
+
+def test_counted_values_make_the_summary_of_spelled_ones():
+    import numpy as np
+
+    from netquantiles.operators.interval_summary import exact, pruned, ranked_from_counts
+
+    rng = np.random.default_rng(3)
+    for size in (1, 7, 30, 400):
+        values = rng.integers(0, 25, size).astype(float)
+        for budget in (1, 5, 29, 1000):
+            got = ranked_from_counts(*np.unique(values, return_counts=True), budget)
+            want = pruned(exact(values), budget)
+            assert all(np.array_equal(a, b) for a, b in zip(got, want))
+
+
+def test_splits_as_a_tree(spark, rows):
+    from netquantiles.sources.tables import by_split
+
+    placed = readings(rows.repartition(6), F.col("value"), by_split(), F.col("tie"))
+    topo = T.splits(placed, 2)
+    assert topo.k == 6 and topo.height == 2
+    run = tree_summary(placed.persist(), topo, Plan(1e-7, mode="balanced"))
+    assert differ(run.quantiles().select("phi", "value"), exact_quantiles(rows).select("phi", "value")) == 0
+
+
+def test_uniforms_of_both_forms_agree(spark):
+    from netquantiles.functions.uniform import SPAN, uniform01, uniform32
+
+    ids = spark.createDataFrame([(-5,), (0,), (12345678901,), (None,)], "t bigint")
+    both = ids.select((uniform32(F.col("t"), 7) / F.lit(float(SPAN))).alias("a"), uniform01(7)("t").alias("b")).collect()
+    assert all(r["a"] == r["b"] for r in both)
