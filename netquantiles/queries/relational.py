@@ -51,16 +51,8 @@ def orc_roundtrip(spark, sf_dir):
     return spark.read.orc(folder)
 
 
-@query("summary_roundtrip", f"WITH {entries_sql(orders_sql(), 0.05)} SELECT sample_id, tie, rhat FROM entries WHERE sample_id % 8 = 3")
+@query("summary_roundtrip", f"WITH {entries_sql(orders_sql(), 0.05)} SELECT sample_id, tie, rhat FROM entries")
 def summary_roundtrip(spark, sf_dir):
-    folder = shared_folder(spark, "summary")
-    entries = flat_summary(ORDERS(spark, sf_dir), Plan(0.05)).entries
-    entries.withColumn("period", F.col("sample_id") % 8).write.partitionBy("period").parquet(folder)
-    return spark.read.parquet(folder).where("period = 3").select("sample_id", "tie", "rhat")
-
-
-@query("summary_roundtrip_whole", f"WITH {entries_sql(orders_sql(), 0.05)} SELECT sample_id, tie, rhat FROM entries")
-def summary_roundtrip_whole(spark, sf_dir):
     folder = shared_folder(spark, "summary")
     entries = flat_summary(ORDERS(spark, sf_dir), Plan(0.05)).entries
     entries.withColumn("period", F.col("sample_id") % 8).write.partitionBy("period").parquet(folder)
@@ -83,15 +75,8 @@ def case_bands(spark, sf_dir):
     return orders(spark, sf_dir).groupBy(band.alias("band")).agg(F.count("*").alias("n"))
 
 
-@query("join_rate_plan", f"WITH {rates_sql(lineitem_sql(), 0.01)} SELECT tie, round(p, 12) AS p FROM readings JOIN rates USING (grp, node) WHERE tie % 50 = 0")
+@query("join_rate_plan", f"WITH {rates_sql(lineitem_sql(), 0.01)} SELECT tie, round(p, 12) AS p FROM readings JOIN rates USING (grp, node)")
 def join_rate_plan(spark, sf_dir):
-    rows = lineitem_prices(spark, sf_dir)
-    rates = node_rates(node_sizes(rows), Plan(0.01)).select("grp", "node", F.round("p", 12).alias("p"))
-    return rows.where("tie % 50 = 0").join(F.broadcast(rates), ["grp", "node"]).select("tie", "p")
-
-
-@query("join_rate_plan_whole", f"WITH {rates_sql(lineitem_sql(), 0.01)} SELECT tie, round(p, 12) AS p FROM readings JOIN rates USING (grp, node)")
-def join_rate_plan_whole(spark, sf_dir):
     rows = lineitem_prices(spark, sf_dir)
     rates = node_rates(node_sizes(rows), Plan(0.01)).select("grp", "node", F.round("p", 12).alias("p"))
     return rows.join(F.broadcast(rates), ["grp", "node"]).select("tie", "p")
@@ -121,16 +106,6 @@ def range_join_price_bands(spark, sf_dir):
     return celled.join(F.broadcast(bands), "cell").groupBy("lo").agg(F.count("*").alias("n"))
 
 
-@query("asof_predecessor", "SELECT e.event_id, max(s.value) AS before FROM events e JOIN (SELECT value FROM events WHERE event_id % 100 = 0) s ON s.value < e.value WHERE e.event_id % 7 = 1 GROUP BY 1")
-def asof_predecessor(spark, sf_dir):
-    rows = events(spark, sf_dir).where("event_id % 100 = 0 or event_id % 7 = 1")
-    mark = F.when(F.col("event_id") % 100 == 0, F.col("value"))
-    # strict: equal marks are no predecessors, so each value looks at the marks of smaller values only
-    by_value = rows.groupBy("value").agg(F.max(mark).alias("mark"))
-    before = by_value.select("value", F.max("mark").over(Window.orderBy("value").rowsBetween(Window.unboundedPreceding, -1)).alias("before"))
-    return rows.where("event_id % 7 = 1").join(before.where("before is not null"), "value").select("event_id", "before")
-
-
 def predecessors(rows, plan):
     """(tie, before) of every reading: the greatest strictly smaller value of its group that the plan draws, or null.
 
@@ -152,8 +127,8 @@ def predecessors(rows, plan):
 EVENTS_SQL = f"SELECT 'all' AS grp, {u32(chr(39) + '7:' + chr(39) + ' || event_id')} % 64 AS node, value, event_id AS tie FROM events WHERE value IS NOT NULL AND NOT isnan(value)"
 
 
-@query("asof_predecessor_whole", f"WITH {entries_sql(EVENTS_SQL, 0.05)} SELECT r.tie AS event_id, e.value AS before FROM readings r ASOF LEFT JOIN entries e ON r.value > e.value")
-def asof_predecessor_whole(spark, sf_dir):
+@query("asof_predecessor", f"WITH {entries_sql(EVENTS_SQL, 0.05)} SELECT r.tie AS event_id, e.value AS before FROM readings r ASOF LEFT JOIN entries e ON r.value > e.value")
+def asof_predecessor(spark, sf_dir):
     tie = F.col("event_id")
     rows = readings(events(spark, sf_dir), F.col("value"), by_hash(tie, 64), tie)
     return predecessors(rows, Plan(0.05)).select(F.col("tie").alias("event_id"), "before")

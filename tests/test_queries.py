@@ -16,7 +16,7 @@ CHOSEN = [
     "flat_percentiles_orders", "flat_percentiles_grouped", "flat_percentiles_uncapped", "flat_equidepth_histogram", "flat_error_report", "flat_moment_check",
     "plain_sample_percentiles", "ideal_summary_percentiles", "forward_flat_ledger", "tree_merge_small", "tree_merge_large", "tree_simple_aggregates",
     "clustered_ranks", "trie_digest_flat", "trie_digest_kernel", "cost_table_predicted", "radio_neighbours", "subtree_sizes", "stream_tumbling",
-    "stream_daily_percentiles", "summary_roundtrip", "win_ranking", "udaf_quartiles", "sql_entry_percentiles",
+    "stream_daily_percentiles", "summary_roundtrip", "join_rate_plan", "asof_predecessor", "win_ranking", "udaf_quartiles", "sql_entry_percentiles",
     "trie_digest_agg", "setup_cost", "savings_of_stored_runs", "slack_of_stored_runs", "reversals_of_stored_runs", "interval_fitted_slack", "udf_uniform01",
     "udtf_summary_quantiles", "ledger_csv", "stream_late_drop", "stream_summary_state", "stream_foreach_batch",
 ]
@@ -42,18 +42,13 @@ def test_query_matches_sql(spark, duck, name):
     assert got == want
 
 
-@pytest.mark.parametrize("name", ["join_rate_plan_whole", "asof_predecessor_whole", "summary_roundtrip_whole"])
-def test_whole_query_matches_sql(spark, duck, name):
-    test_query_matches_sql(spark, duck, name)
-
-
 def test_whole_queries_answer_every_row(spark):
     rows = lambda name: QUERIES[name](spark, SMALL).collect()
     lineitem = spark.read.parquet(f"{SMALL}/lineitem.parquet")
-    rated = rows("join_rate_plan_whole")
+    rated = rows("join_rate_plan")
     assert len(rated) == lineitem.where("l_extendedprice is not null").count() and all(0 < r["p"] <= 1 for r in rated)
-    assert {r["sample_id"] % 8 for r in rows("summary_roundtrip_whole")} == set(range(8))
-    assert len(rows("asof_predecessor_whole")) == spark.read.parquet(f"{SMALL}/events.parquet").where("value is not null").count()
+    assert {r["sample_id"] % 8 for r in rows("summary_roundtrip")} == set(range(8))
+    assert len(rows("asof_predecessor")) == spark.read.parquet(f"{SMALL}/events.parquet").where("value is not null").count()
 
 
 def test_predecessors_by_brute_force(spark):
