@@ -7,13 +7,18 @@ from pyspark.sql import functions as F
 from netquantiles.plans.rates import Plan
 from netquantiles.queries.registry import query
 from netquantiles.sources.tables import load, shared_folder
-from netquantiles.streaming.periodic import batch_periods, event_stream, run_available, run_batches, run_counted, stream_summary, summary_state
+from netquantiles.streaming.periodic import batch_periods, event_stream, run_available, run_batches, run_counted, stream_samples, stream_summary, summary_state, window_answers
 
 
 #: Files of one write may come in any order, so rows may be as late as the whole span.
 LATE = "40 days"
 
 
+#: Exact percentiles of every day.
+_DAYS_SQL = """WITH numbered AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, value, row_number() OVER (PARTITION BY date_trunc('day', ts) ORDER BY value, event_id) - 1 AS pos,
+count(*) OVER (PARTITION BY date_trunc('day', ts)) AS n FROM events) SELECT 'all' AS grp, start, n, phi::INT AS phi, value FROM numbered, {phis} WHERE pos = (phi * n) // 100"""
+
+
 def _events(spark, sf_dir):
     """events with an instant as ts: the table's timestamps have no zone, and watermarks need one."""
     return load(spark, sf_dir, "events").select(
@@ -80,16 +85,43 @@ def stream_daily_percentiles(spark, sf_dir):
     plan = Plan(0.05, n=max(1, _events(spark, sf_dir).count() // days), k=4, boost=2.0)
     stream = event_stream(spark, f"{folder}/in", schema).select("ts", "grp", "value", "tie")
     got = run_available(stream_summary(stream, plan, late=LATE), f"{folder}/out", f"{folder}/state").where("grp = 'all'")
-    events = _events(spark, sf_dir).select("ts", "grp", "value", "tie")
+    errors = _window_errors(got, _events(spark, sf_dir))
+    return errors.select("start", "n", "answers", ((F.col("average") <= 0.05) & (F.col("worst") <= 0.2)).alias("within"))
+
+
+def _window_errors(got, events):
+    """(start, n, answers, average, worst) of windows' answers: how far their ranks lie off, over n."""
     sizes = got.select("start", "n", "phi", F.col("value").alias("answer"))
-    ranked = events.withColumn("start", F.window("ts", "1 day")["start"]).join(F.broadcast(sizes), "start")
+    ranked = events.select("ts", "value").withColumn("start", F.window("ts", "1 day")["start"]).join(F.broadcast(sizes), "start")
     counted = ranked.groupBy("start", "n", "phi").agg(F.count_if(F.col("value") < F.col("answer")).alias("below"), F.count_if(F.col("value") <= F.col("answer")).alias("upto"))
     target = F.col("phi") * F.col("n") / 100
     error = F.greatest(F.lit(0.0), F.col("below") - target, target - F.col("upto")) / F.col("n")
-    return _plain(counted.groupBy("start", "n").agg(F.count("*").alias("answers"), F.max(error).alias("worst"))).select("start", "n", "answers", (F.col("worst") <= 0.25).alias("within"))
+    return _plain(counted.groupBy("start", "n").agg(F.count("*").alias("answers"), F.avg(error).alias("average"), F.max(error).alias("worst")))
+
+
+def _split_days(spark, sf_dir, eps, parts):
+    """Percentiles of every day, its one group split over ``parts`` by key."""
+    folder, schema = _split_events(spark, sf_dir)
+    plan = Plan(eps, n=max(1, _events(spark, sf_dir).count() // 30), k=4 * parts, boost=2.0)
+    stream = event_stream(spark, f"{folder}/in", schema).select("ts", "grp", "value", "tie")
+    held = run_available(stream_samples(stream, plan, parts, late=LATE), f"{folder}/out", f"{folder}/state")
+    return window_answers(held).where("grp = 'all'")
+
+
+@query("stream_split_percentiles", "SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n, 99::BIGINT AS answers, true AS within FROM events GROUP BY 1")
+def stream_split_percentiles(spark, sf_dir):
+    """Every day's answers are within 2 eps, and on average within eps."""
+    errors = _window_errors(_split_days(spark, sf_dir, 0.05, 4), _events(spark, sf_dir))
+    return errors.select("start", "n", "answers", ((F.col("average") <= 0.05) & (F.col("worst") <= 0.1)).alias("within"))
+
+
+@query("stream_split_at_full_rate", _DAYS_SQL.format(phis="range(1, 100) t(phi)"))
+def stream_split_at_full_rate(spark, sf_dir):
+    """Where eps asks for every value, the parts of a window together give its exact percentiles."""
+    return _plain(_split_days(spark, sf_dir, 1e-7, 3))
 
 
-@query("stream_batch_twin", "WITH numbered AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, value, row_number() OVER (PARTITION BY date_trunc('day', ts) ORDER BY value, event_id) - 1 AS pos, count(*) OVER (PARTITION BY date_trunc('day', ts)) AS n FROM events) SELECT 'all' AS grp, start, n, phi::INT AS phi, value FROM numbered, (VALUES (25), (50), (75)) t(phi) WHERE pos = (phi * n) // 100")
+@query("stream_batch_twin", _DAYS_SQL.format(phis="(VALUES (25), (50), (75)) t(phi)"))
 def stream_batch_twin(spark, sf_dir):
     events = _events(spark, sf_dir).select("ts", "grp", "value", "tie")
     return _plain(batch_periods(events, percents=(25, 50, 75)))

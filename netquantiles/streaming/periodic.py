@@ -20,6 +20,7 @@ from netquantiles.operators.merge import SPAN, Sample, cascade, swept
 from netquantiles.plans.rates import Plan
 
 ANSWER = "grp string, start timestamp, n bigint, phi int, value double"
+SAMPLES = "grp string, start timestamp, part int, n bigint, p double, value array<double>, tie array<bigint>, rank array<double>"
 
 
 def answers_from(samples: list[Sample], percents) -> list[tuple[int, int, float]]:
@@ -31,12 +32,8 @@ def answers_from(samples: list[Sample], percents) -> list[tuple[int, int, float]
     return [(n, q, float(value[np.argmin(np.abs(estimate - q * n // 100))])) for q in percents]
 
 
-def stream_summary(events: DataFrame, plan: Plan, every: str = "1 day", late: str = "1 hour", percents=range(1, 100)) -> DataFrame:
-    """(grp, start, n, phi, value) of a stream of (ts, grp, value, tie), appended as windows close.
-
-    ``plan.n`` and ``plan.k`` are hints, from the period before: values a window, and micro-batches times groups'
-    partitions. Later rows than the watermark allows are dropped by the engine.
-    """
+def _samples_of(events: DataFrame, plan: Plan, every: str, late: str, parts: int, schema: str, closed) -> DataFrame:
+    """Windows' samples as state by (grp, start, part); ``closed(key, samples)`` gives the rows of a closed window."""
     if plan.n is None or plan.k is None:
         raise ValueError("a stream needs hints for n and k")
     rate = min(1.0, plan.boost * plan.k**0.5 / (plan.eps * plan.n), plan.boost / (plan.eps**2 * plan.n))
@@ -45,10 +42,8 @@ def stream_summary(events: DataFrame, plan: Plan, every: str = "1 day", late: st
     def update(key, frames, state):
         held, names = pickle.loads(state.get[0]) if state.exists else ([], 0)
         if state.hasTimedOut:
-            grp, start = key[0], key[1]
             state.remove()
-            rows = [(grp, start, *a) for a in answers_from(held, percents)]
-            yield pd.DataFrame(rows, columns=["grp", "start", "n", "phi", "value"])
+            yield closed(key, held)
             return
         rows = pd.concat(list(frames), ignore_index=True).sort_values(["value", "tie"], kind="stable")
         own = min(1.0, plan.boost / (plan.eps * len(rows))) if len(rows) >= limit else 1.0
@@ -58,11 +53,53 @@ def stream_summary(events: DataFrame, plan: Plan, every: str = "1 day", late: st
         held.append(Sample(len(rows), p, value, tie, keep.astype(float), u, names))
         state.update((pickle.dumps((cascade(held, limit, plan.eps, plan.boost), names + 1)),))
         state.setTimeoutTimestamp(max(int(rows["close"].max().timestamp() * 1000), state.getCurrentWatermarkMs() + 1))
-        yield pd.DataFrame({"grp": [], "start": [], "n": [], "phi": [], "value": []})
 
     framed = events.withWatermark("ts", late).withColumn("w", F.window("ts", every))
-    rows = framed.select("ts", "grp", F.col("w.start").alias("start"), F.col("w.end").alias("close"), "value", "tie", uniform32(F.col("tie"), plan.seed, plan.fast_hash).alias("u"))
-    return rows.groupBy("grp", "start").applyInPandasWithState(update, ANSWER, "state binary", "append", GroupStateTimeout.EventTimeTimeout)
+    part = F.pmod(F.xxhash64("tie"), F.lit(parts)).cast("int") if parts > 1 else F.lit(0)
+    rows = framed.select(
+        "ts", "grp", F.col("w.start").alias("start"), F.col("w.end").alias("close"), part.alias("part"), "value", "tie", uniform32(F.col("tie"), plan.seed, plan.fast_hash).alias("u")
+    )
+    return rows.groupBy("grp", "start", "part").applyInPandasWithState(update, schema, "state binary", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def stream_summary(events: DataFrame, plan: Plan, every: str = "1 day", late: str = "1 hour", percents=range(1, 100)) -> DataFrame:
+    """(grp, start, n, phi, value) of a stream of (ts, grp, value, tie), appended as windows close.
+
+    ``plan.n`` and ``plan.k`` are hints, from the period before: values a window, and micro-batches of it. Later rows
+    than the watermark allows are dropped by the engine. All rows that a micro-batch adds to a window and group are
+    one task; ``stream_samples`` splits groups too large for that.
+    """
+
+    def closed(key, held):
+        return pd.DataFrame([(key[0], key[1], *a) for a in answers_from(held, percents)], columns=["grp", "start", "n", "phi", "value"])
+
+    return _samples_of(events, plan, every, late, 1, ANSWER, closed)
+
+
+def stream_samples(events: DataFrame, plan: Plan, parts: int, every: str = "1 day", late: str = "1 hour") -> DataFrame:
+    """``SAMPLES`` of a stream, appended as windows close; ``window_answers`` reads percentiles off them.
+
+    A window and group is split by key into ``parts`` ground sets, each with state and tasks of its own, so that a hot
+    group is spread. ``plan.k`` counts them: micro-batches of a window times parts.
+    """
+
+    def closed(key, held):
+        rows = [(*key, s.n, s.p, s.value.astype(float), s.tie.astype("int64"), s.rank) for s in held]
+        return pd.DataFrame(rows, columns=["grp", "start", "part", "n", "p", "value", "tie", "rank"])
+
+    return _samples_of(events, plan, every, late, parts, SAMPLES, closed)
+
+
+def window_answers(samples: DataFrame, percents=range(1, 100)) -> DataFrame:
+    """(grp, start, n, phi, value) from ``SAMPLES``, in batch: one sweep over the parts of a window, whose entries are
+    few: O(log k / eps) a part."""
+
+    def answers(key, rows):
+        columns = zip(*(rows[c] for c in ("n", "p", "value", "tie", "rank")))
+        held = [Sample(n, p, np.asarray(v, float), np.asarray(t, "int64"), np.asarray(r, float), np.zeros(len(v))) for n, p, v, t, r in columns]
+        return pd.DataFrame([(*key, *a) for a in answers_from(held, percents)], columns=["grp", "start", "n", "phi", "value"])
+
+    return samples.groupBy("grp", "start").applyInPandas(answers, ANSWER)
 
 
 def summary_state(spark, checkpoint: str) -> DataFrame:
