@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -17,7 +18,7 @@ from netquantiles.operators.tree import tree_summary
 from netquantiles.operators.trie_digest import TrieDigest, flat_digest, trie_digest_agg
 from netquantiles.plans.partitioner import contract, given_parts, partition_tree
 from netquantiles.plans.rates import Plan, node_rates, node_sizes
-from netquantiles.queries.registry import entries_sql, lineitem_sql, orders_sql, query, rates_sql, u32
+from netquantiles.queries.registry import answers_sql, entries_sql, lineitem_sql, orders_sql, query, rates_sql, u32
 from netquantiles.sources import topology as T
 from netquantiles.sources.tables import Orders, by_hash, by_value, dealt, lineitem_prices, lineitem_tie, load, readings
 from netquantiles.workloads.grid import run_grid, run_method
@@ -166,6 +167,88 @@ def tree_merge_large(spark, sf_dir):
     return _merged_frame(spark, merge_large(*_samples(spark, sf_dir)[:2], 0.02))
 
 
+# What a merge of samples does to the rank of one value, over many draws: eight ground sets of 50 values, halves of
+# four merged as small samples, then the two halves as large ones. Rates and sizes fit k = 16 and eps = 0.05.
+_SETS, _VALUES, _AT, _DRAWS = 8, 400, 304, 400
+_MERGE_MOMENTS = f"""WITH drawn AS (SELECT seed, v, v % 8 AS s, v % 8 // 4 AS half, (v // 8)::DOUBLE AS rank, CASE WHEN v = {_AT} THEN 0 ELSE {u32("seed || ':' || v")} END AS u FROM range({_DRAWS}) a(seed), range({_VALUES}) b(v)),
+small AS (SELECT * FROM drawn WHERE u < floor(0.2::DOUBLE * 4294967296.0::DOUBLE)),
+before AS (SELECT a.seed, a.v, b.s, max(b.rank) + 5 AS est FROM small a JOIN small b ON a.seed = b.seed AND a.half = b.half AND a.s <> b.s AND b.v < a.v GROUP BY ALL),
+halves AS (SELECT a.seed, a.v, half, u, rank + coalesce(est, 0) AS rank FROM small a LEFT JOIN (SELECT seed, v, sum(est) AS est FROM before GROUP BY ALL) USING (seed, v)),
+own AS (SELECT seed, rank FROM halves WHERE v = {_AT}),
+far AS (SELECT seed, arg_max(rank, v) + 10 AS est FROM halves WHERE half = 1 AND v < {_AT} AND u < floor(0.1::DOUBLE * 4294967296.0::DOUBLE) GROUP BY seed),
+found AS (SELECT 'small' AS merge, 152 AS true_rank, 100 AS bound, rank FROM own UNION ALL SELECT 'large', 304, 1800, rank + coalesce(est, 0) FROM own LEFT JOIN far USING (seed))
+SELECT merge, true_rank, bound, count(*) AS draws, round(avg(rank), 6) AS mean, round(var_pop(rank), 4) AS variance, var_pop(rank) <= bound AS below, abs(avg(rank) - true_rank) <= 4 * sqrt(var_pop(rank) / count(*)) AS unbiased FROM found GROUP BY merge, true_rank, bound"""
+
+
+def merge_trial(u: np.ndarray) -> list[tuple[str, float]]:
+    """The estimated rank of one value after a merge of small samples and after one of large samples; ``u``: the
+    uniforms of all values in order."""
+    threshold = np.floor(0.2 * 2**32)
+    sets = [np.flatnonzero((np.arange(_VALUES) % _SETS == s) & (u < threshold)) for s in range(_SETS)]
+    parts = [Sample(_VALUES // _SETS, 0.2, v.astype(float), v, (v // _SETS).astype(float), u[v], s) for s, v in enumerate(sets)]
+    halves = [merge_small(parts[:4], 0.05), merge_small(parts[4:], 0.05)]
+    both = merge_large(*halves, 0.05)
+    return [(name, float(m.rank[m.tie == _AT][0])) for name, m in (("small", halves[0]), ("large", both))]
+
+
+@query("merge_moment_check", _MERGE_MOMENTS)
+def merge_moment_check(spark, sf_dir):
+    values = spark.range(_DRAWS).withColumnRenamed("id", "seed").withColumn("v", F.explode(F.sequence(F.lit(0), F.lit(_VALUES - 1))))
+    digest = F.md5(F.concat(F.col("seed").cast("string"), F.lit(":"), F.col("v").cast("string")).cast("binary"))
+    u = F.when(F.col("v") == _AT, 0).otherwise(F.conv(F.substring(digest, 1, 8), 16, 10).cast("long"))
+
+    def trial(rows):
+        return pd.DataFrame(merge_trial(rows.sort_values("v")["u"].to_numpy()), columns=["merge", "rank"])
+
+    found = values.withColumn("u", u).groupBy("seed").applyInPandas(trial, "merge string, rank double")
+    small = F.col("merge") == "small"
+    spread = found.groupBy("merge").agg(F.count("*").alias("draws"), F.avg("rank").alias("mean"), F.var_pop("rank").alias("variance"))
+    rated = spread.withColumns({"true_rank": F.when(small, 152).otherwise(304), "bound": F.when(small, 100).otherwise(1800)})
+    unbiased = F.abs(F.col("mean") - F.col("true_rank")) <= 4 * F.sqrt(F.col("variance") / F.col("draws"))
+    below = F.col("variance") <= F.col("bound")
+    return rated.select("merge", "true_rank", "bound", "draws", F.round("mean", 6).alias("mean"), F.round("variance", 4).alias("variance"), below.alias("below"), unbiased.alias("unbiased"))
+
+
+# Whole runs of the tree and the clustered method in SQL: order prices on the seven nodes of a binary tree. Their sizes
+# are near equal, so which samples meet is known: below either child of the root three small ones, at the root the two.
+def _united_sql(out, sources, heads, eps):
+    """CTEs {out}_heads and {out}: the samples of every bin of ``sources``, described by ``heads``, as one sample."""
+    return f"""{out}_heads AS (SELECT bin AS sample_id, sum(n_ground) AS n_ground, least(1.0::DOUBLE, 1.0::DOUBLE / ({eps}::DOUBLE * sum(n_ground)), min(p)) AS p FROM ({heads}) GROUP BY bin),
+{out}_from AS ({sources}),
+{out}_others AS (SELECT a.tie, b.sample_id, arg_max(b.rhat, (b.value, b.tie)) + 1 / any_value(b.p) AS est FROM {out}_from a JOIN {out}_from b ON a.bin = b.bin AND a.sample_id <> b.sample_id AND (b.value, b.tie) < (a.value, a.tie) GROUP BY a.tie, b.sample_id),
+{out} AS (SELECT h.sample_id, h.n_ground, h.p, a.value, a.tie, a.rhat + coalesce(est, 0) AS rhat, u FROM {out}_from a JOIN {out}_heads h ON a.bin = h.sample_id
+  LEFT JOIN (SELECT tie, sum(est) AS est FROM {out}_others GROUP BY tie) USING (tie) WHERE u < floor(h.p * 4294967296.0::DOUBLE)::BIGINT)"""
+
+
+_ANSWERED = """swept AS (SELECT a.tie, b.sample_id, arg_max(b.rhat, (b.value, b.tie)) + 1 / any_value(b.p) AS est FROM held a JOIN held b ON a.sample_id <> b.sample_id AND (b.value, b.tie) < (a.value, a.tie) GROUP BY a.tie, b.sample_id),
+ranked AS (SELECT 'all' AS grp, value, tie, round(rhat + coalesce(est, 0), 6) AS rank_est FROM held LEFT JOIN (SELECT tie, sum(est) AS est FROM swept GROUP BY tie) USING (tie)), """
+_HALVES = "CASE WHEN {0} IN (1, 3, 4) THEN 1 ELSE 2 END"
+_TREE_RUN = (
+    f"WITH {entries_sql(orders_sql(7), 0.02)}, "
+    + _united_sql("halves", f"SELECT *, {_HALVES.format('sample_id')} AS bin FROM entries WHERE sample_id > 0", f"SELECT {_HALVES.format('node')} AS bin, n_node AS n_ground, p FROM rates WHERE node > 0", 0.02)
+    + ", "
+    + _united_sql("root", "SELECT *, 1 AS bin FROM halves", "SELECT 1 AS bin, n_ground, p FROM halves_heads", 0.02)
+    + ", held AS (SELECT * FROM root UNION ALL SELECT sample_id, n_ground, p, value, tie, rhat, u FROM entries WHERE sample_id = 0), "
+)
+_PARTS_RUN = (
+    f"WITH {entries_sql(f'SELECT grp, CASE WHEN node = 0 THEN 0 ELSE {_HALVES.format("node")} END AS node, value, tie FROM ({orders_sql(7)})', 0.02)}, "
+    + _united_sql("held", "SELECT *, 0 AS bin FROM entries", "SELECT 0 AS bin, n_node AS n_ground, p FROM rates", 0.02)
+    + ", "
+)
+_REPLAYED = _ANSWERED + answers_sql() + " SELECT phi, target_rank, value FROM answers"
+
+
+@query("tree_percentiles_replayed", _TREE_RUN + _REPLAYED)
+def tree_percentiles_replayed(spark, sf_dir):
+    return tree_summary(Orders(7)(spark, sf_dir), T.kary(7, 2), Plan(0.02)).quantiles().select("phi", "target_rank", "value")
+
+
+@query("clustered_percentiles_replayed", _PARTS_RUN + _REPLAYED)
+def clustered_percentiles_replayed(spark, sf_dir):
+    topo = T.kary(7, 2)
+    return clustered_summary(Orders(7)(spark, sf_dir), topo, Plan(0.02), parts=given_parts(topo, [0, 1, 2, 1, 1, 2, 2])).quantiles().select("phi", "target_rank", "value")
+
+
 def suppliers(spark, sf_dir):
     """lineitem prices on the leaves of the natural tree, its numbers packed from 0, and that tree."""
     topo, names = T.as_topology(natural(spark, sf_dir))
@@ -182,7 +265,7 @@ def hashed(spark, sf_dir, k=K, seed=1):
     return rows.select("grp", F.col("at").alias("node"), "value", "tie"), topo
 
 
-def _bounded(answers, rows, eps, times=5.0):
+def _bounded(answers, rows, eps, times=2.0):
     errors = quantile_errors(answers, rows)
     return errors.select("phi", "n", (F.col("error") <= eps * times).alias("within"))
 
