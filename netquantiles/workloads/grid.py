@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 
 from netquantiles.operators.accuracy import error_report
@@ -15,7 +17,7 @@ from netquantiles.plans.rates import Plan, choose_rate
 from netquantiles.sources.topology import Topology
 
 SERIES = ("tree", "clustered", "trie_digest", "interval_fitted")
-RUNS = "method string, data string, k bigint, h int, eps double, seed int, total_bytes bigint, max_node_bytes bigint, total_items bigint, avg_error double, max_error double, clamped boolean"
+RUNS = "method string, data string, k bigint, h int, eps double, seed int, total_bytes bigint, max_node_bytes bigint, total_items bigint, avg_error double, max_error double, clamped boolean, seconds double"
 
 
 def answers_of(rows: DataFrame, method, run) -> DataFrame:
@@ -35,18 +37,19 @@ def run_method(name: str, rows: DataFrame, topo: Topology, plan: Plan, n: int, u
 
 
 def run_grid(rows: DataFrame, topo: Topology, eps_list, data: str, universe: int, methods=SERIES, seed: int = 42, codec: Codec = Codec(), boost: float = 1.0) -> DataFrame:
-    """One row of ``RUNS`` per method and eps; ``clamped`` marks runs whose rate reached one."""
+    """One row of ``RUNS`` per method and eps; ``clamped`` marks runs whose rate reached one.
+    ``seconds`` is the wall time of a run and of reading its costs and errors."""
     rows = rows.persist()
     out = []
     try:
         n = rows.count()
         for eps in eps_list:
             for name in methods:
-                plan = Plan(eps, boost=boost, seed=seed)
+                plan, start = Plan(eps, boost=boost, seed=seed), time.perf_counter()
                 answers, ledger = run_method(name, rows, topo, plan, n, universe, codec)
                 cost, error = measures(ledger).first(), error_report(answers, rows).first()
                 clamped = choose_rate(plan, topo.k, n) >= 1.0
-                out.append((name, data, topo.k, topo.height, float(eps), seed, cost["total_bytes"], cost["max_node_bytes"], cost["total_items"], error["avg_error"], error["max_error"], clamped))
+                out.append((name, data, topo.k, topo.height, float(eps), seed, cost["total_bytes"], cost["max_node_bytes"], cost["total_items"], error["avg_error"], error["max_error"], clamped, round(time.perf_counter() - start, 3)))
     finally:
         rows.unpersist()
     return rows.sparkSession.createDataFrame(out, RUNS)
