@@ -8,7 +8,7 @@ from netquantiles.operators.clustered import clustered_summary
 from netquantiles.operators.cost import Codec, measures
 from netquantiles.operators.exact import exact_quantiles, exact_quantiles_selected
 from netquantiles.operators.flat import flat_summary, split_ranks
-from netquantiles.operators.ranks import sweep
+from netquantiles.operators.ranks import percent_targets, rank_to_value, sweep
 from netquantiles.operators.tree import tree_summary
 from netquantiles.plans.rates import Plan
 from netquantiles.schema import READINGS
@@ -169,3 +169,23 @@ def test_uniforms_of_both_forms_agree(spark):
     ids = spark.createDataFrame([(-5,), (0,), (12345678901,), (None,)], "t bigint")
     both = ids.select((uniform32(F.col("t"), 7) / F.lit(float(SPAN))).alias("a"), uniform01(7)("t").alias("b")).collect()
     assert all(r["a"] == r["b"] for r in both)
+
+
+@pytest.mark.parametrize(("topo", "eps", "merge"), [(T.kary(16, 2), 0.05, True), (T.kary(16, 3), 0.05, False)])
+def test_planned_merges_equal_those_in_tasks(rows, topo, eps, merge, monkeypatch):
+    plan, codec = Plan(eps, mode="balanced"), Codec(sizes="sent")
+    usual = tree_summary(rows, topo, plan, codec, merge)
+    monkeypatch.setattr("netquantiles.operators.flat.MAX_ENTRIES", 0)
+    planned = tree_summary(rows, topo, plan, codec, merge)
+    columns = ["grp", "n_ground", F.round("p", 9), "value", "tie", F.round("rhat", 4), "u"]
+    assert differ(usual.summary.entries.select(*columns), planned.summary.entries.select(*columns)) == 0 and planned.summary.entries.count() > 0
+    assert differ(usual.ledger, planned.ledger) == 0 and differ(usual.quantiles().drop("rank_est"), planned.quantiles().drop("rank_est")) == 0
+    assert sorted(s.n for s in planned.samples["all"]) == sorted(s.n for s in usual.samples["all"] if len(s))
+
+
+def test_rank_search_has_no_frame_reaching_ahead(spark):
+    """Such a frame costs the square of the entries: 900,000 of them did not end within four minutes."""
+    ranked = spark.range(1000).selectExpr("'g' AS grp", "double(id) AS rank_est", "double(id * 2) AS value", "id AS tie")
+    found = rank_to_value(ranked, percent_targets(spark.createDataFrame([("g", 1000)], "grp string, n bigint")))
+    assert "unboundedfollowing" not in found._jdf.queryExecution().toString().lower()
+    assert all(r["value"] == 2 * r["target_rank"] == 20.0 * r["phi"] for r in found.collect())
