@@ -10,7 +10,7 @@ from netquantiles.operators.exact import exact_quantiles, exact_quantiles_select
 from netquantiles.operators.flat import flat_summary, split_ranks
 from netquantiles.operators.ranks import percent_targets, rank_to_value, sweep
 from netquantiles.operators.tree import tree_summary
-from netquantiles.plans.rates import Plan
+from netquantiles.plans.rates import Plan, node_rates
 from netquantiles.schema import READINGS
 from netquantiles.sources import topology as T
 from netquantiles.sources.tables import Orders, by_zipf, gaussian_integers, overlapping, readings
@@ -189,3 +189,12 @@ def test_rank_search_has_no_frame_reaching_ahead(spark):
     found = rank_to_value(ranked, percent_targets(spark.createDataFrame([("g", 1000)], "grp string, n bigint")))
     assert "unboundedfollowing" not in found._jdf.queryExecution().toString().lower()
     assert all(r["value"] == 2 * r["target_rank"] == 20.0 * r["phi"] for r in found.collect())
+
+
+def test_a_low_hint_makes_no_node_dominating(spark):
+    sizes = spark.createDataFrame([("g", i, 3000) for i in range(64)], "grp string, node long, n_node long")
+    got = node_rates(sizes, Plan(0.05, boost=2.0, n=20_000, k=100)).select("large", F.round("p", 12)).distinct().collect()
+    assert [tuple(r) for r in got] == [(True, 0.02)]
+    one = sizes.union(spark.createDataFrame([("g", 99, 900_000)], sizes.schema))
+    capped = {r["node"]: r["p"] for r in node_rates(one, Plan(0.05, boost=2.0, n=20_000, k=100)).collect()}
+    assert capped[0] == pytest.approx(0.02) and capped[99] == pytest.approx(2 / (0.05 * 900_000))
