@@ -73,3 +73,12 @@ def test_entry(spark):
     import __spark_entry__ as entry
 
     assert entry.entry(spark).count() == 99
+
+
+TABLE_READERS = ["flat_moment_check"]
+
+
+@pytest.mark.parametrize("name", TABLE_READERS)
+def test_query_has_no_answer_without_its_table(spark, tmp_path, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, str(tmp_path)).collect()
