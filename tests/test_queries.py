@@ -75,7 +75,7 @@ def test_entry(spark):
     assert entry.entry(spark).count() == 99
 
 
-TABLE_READERS = ["flat_moment_check"]
+TABLE_READERS = ["cost_table_predicted", "flat_moment_check"]
 
 
 @pytest.mark.parametrize("name", TABLE_READERS)
