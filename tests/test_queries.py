@@ -75,7 +75,7 @@ def test_entry(spark):
     assert entry.entry(spark).count() == 99
 
 
-TABLE_READERS = ["cost_table_predicted", "flat_moment_check", "math_rates", "savings_of_stored_runs", "reversals_of_stored_runs"]
+TABLE_READERS = ["cost_table_predicted", "flat_moment_check", "math_rates", "savings_of_stored_runs", "reversals_of_stored_runs", "slack_of_stored_runs"]
 
 
 @pytest.mark.parametrize("name", TABLE_READERS)
