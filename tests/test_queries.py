@@ -19,7 +19,7 @@ CHOSEN = [
     "stream_daily_percentiles", "summary_roundtrip", "join_rate_plan", "asof_predecessor", "win_ranking", "udaf_quartiles", "sql_entry_percentiles",
     "trie_digest_agg", "setup_cost", "savings_of_stored_runs", "slack_of_stored_runs", "reversals_of_stored_runs", "interval_fitted_slack", "udf_uniform01",
     "udtf_summary_quantiles", "ledger_csv", "stream_late_drop", "stream_summary_state", "stream_foreach_batch", "stream_split_percentiles", "stream_split_at_full_rate", "stream_batch_twin",
-    "merge_moment_check", "tree_percentiles_replayed", "clustered_percentiles_replayed", "math_rates",
+    "merge_moment_check", "tree_percentiles_replayed", "clustered_percentiles_replayed", "math_rates", "component_links",
 ]
 
 
@@ -75,7 +75,7 @@ def test_entry(spark):
     assert entry.entry(spark).count() == 99
 
 
-TABLE_READERS = ["cost_table_predicted", "flat_moment_check", "math_rates", "savings_of_stored_runs", "reversals_of_stored_runs", "slack_of_stored_runs"]
+TABLE_READERS = ["component_links", "cost_table_predicted", "flat_moment_check", "math_rates", "savings_of_stored_runs", "reversals_of_stored_runs", "slack_of_stored_runs"]
 
 
 @pytest.mark.parametrize("name", TABLE_READERS)
