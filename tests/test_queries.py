@@ -75,7 +75,7 @@ def test_entry(spark):
     assert entry.entry(spark).count() == 99
 
 
-TABLE_READERS = ["radio_bfs_tree", "radio_neighbours", "component_links", "cost_table_predicted", "flat_moment_check", "math_rates", "savings_of_stored_runs", "reversals_of_stored_runs", "slack_of_stored_runs"]
+TABLE_READERS = ["merge_moment_check", "radio_bfs_tree", "radio_neighbours", "component_links", "cost_table_predicted", "flat_moment_check", "math_rates", "savings_of_stored_runs", "reversals_of_stored_runs", "slack_of_stored_runs"]
 
 
 @pytest.mark.parametrize("name", TABLE_READERS)
