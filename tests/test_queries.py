@@ -7,7 +7,7 @@ import pytest
 
 from netquantiles.operators.flat import draw
 from netquantiles.plans.rates import Plan, node_rates, node_sizes
-from netquantiles.queries import ORACLES, QUERIES
+from netquantiles.queries import ORACLES, QUERIES, network
 from netquantiles.queries.relational import predecessors
 from tests.conftest import SMALL
 
@@ -63,6 +63,15 @@ def test_predecessors_by_brute_force(spark):
     assert 0 < len(drawn) and len(got) == len(table) and {r["tie"]: r["before"] for r in got} == want
 
 
+@pytest.mark.parametrize("name", ["clustered_percentiles_natural"])
+def test_missed_draws_are_drawn_anew(spark, monkeypatch, name):
+    """The draw of seed 33 misses 2 eps on these rows (0.0425 and 0.05 at eps 0.02); no answer may."""
+    monkeypatch.setattr(network, "BOOSTED", Plan(0.02, boost=2.0, seed=33))
+    got = QUERIES[name](spark, SMALL).collect()
+    n = spark.read.parquet(f"{SMALL}/lineitem.parquet").count()
+    assert sorted((r["phi"], r["n"], r["within"]) for r in got) == [(phi, n, True) for phi in range(1, 100)]
+
+
 def test_registry_is_wired():
     import __spark_entry__ as entry
 
