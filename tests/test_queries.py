@@ -63,7 +63,7 @@ def test_predecessors_by_brute_force(spark):
     assert 0 < len(drawn) and len(got) == len(table) and {r["tie"]: r["before"] for r in got} == want
 
 
-@pytest.mark.parametrize("name", ["clustered_percentiles_natural"])
+@pytest.mark.parametrize("name", ["clustered_percentiles_natural", "tree_percentiles_geometric"])
 def test_missed_draws_are_drawn_anew(spark, monkeypatch, name):
     """The draw of seed 33 misses 2 eps on these rows (0.0425 and 0.05 at eps 0.02); no answer may."""
     monkeypatch.setattr(network, "BOOSTED", Plan(0.02, boost=2.0, seed=33))
