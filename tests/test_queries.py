@@ -20,6 +20,7 @@ CHOSEN = [
     "trie_digest_agg", "setup_cost", "savings_of_stored_runs", "slack_of_stored_runs", "reversals_of_stored_runs", "interval_fitted_slack", "udf_uniform01",
     "udtf_summary_quantiles", "ledger_csv", "stream_late_drop", "stream_summary_state", "stream_foreach_batch", "stream_split_percentiles", "stream_split_at_full_rate", "stream_batch_twin",
     "merge_moment_check", "tree_percentiles_replayed", "clustered_percentiles_replayed", "math_rates", "component_links",
+    "geometric_topology_stats",
 ]
 
 
@@ -84,7 +85,7 @@ def test_entry(spark):
     assert entry.entry(spark).count() == 99
 
 
-TABLE_READERS = ["merge_moment_check", "radio_bfs_tree", "radio_neighbours", "component_links", "cost_table_predicted", "flat_moment_check", "math_rates", "savings_of_stored_runs", "reversals_of_stored_runs", "slack_of_stored_runs"]
+TABLE_READERS = ["geometric_topology_stats", "merge_moment_check", "radio_bfs_tree", "radio_neighbours", "component_links", "cost_table_predicted", "flat_moment_check", "math_rates", "savings_of_stored_runs", "reversals_of_stored_runs", "slack_of_stored_runs"]
 
 
 @pytest.mark.parametrize("name", TABLE_READERS)
