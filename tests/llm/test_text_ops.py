@@ -16,6 +16,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from netquantiles.llm import queries as Q
+from netquantiles.llm import toxicity
 from netquantiles.llm.html_text import default_tree, extract_pages, main_text
 from netquantiles.llm.line_dedup import drop_common_lines
 from netquantiles.llm.media import fingerprints, media_columns, spectral_peaks
@@ -219,6 +220,30 @@ def test_toxicity_of_odd_rows(spark, odd):
     assert toxicity_scores(odd.limit(0), labels).count() == 0
 
 
+def test_every_labelled_document_teaches(spark, monkeypatch):
+    docs = [(i, f"{text} {i}", y) for i, (text, y) in enumerate((t, int(i % 10 == 1)) for i, (t, _) in enumerate(invented_docs(400)))]
+    table = spark.createDataFrame(docs, "id bigint, text string, y int")
+    counted, fitted = [], []
+    monkeypatch.setattr(toxicity, "neighbour_counts", lambda taught, *more: counted.append(taught.count()) or neighbour_counts(taught, *more))
+    monkeypatch.setattr(toxicity, "fit_logistic", lambda x, y, w: fitted.append(len(y)) or fit_logistic(x, y, w))
+    toxicity.fit_toxicity(table.select("id", "text"), table.select("id", "y"))
+    assert sum(counted) + sum(fitted) == len(docs) and fitted[0] > 0
+
+
+def test_counts_in_groups_are_means_over_them(spark):
+    docs = invented_docs(60) + [("vile vile sun", 1)]
+    table = spark.createDataFrame(docs, "text string, y int")
+    group = F.pmod(F.xxhash64(F.lit(5), "text"), F.lit(3)).cast("int")
+    dealt = [(r["text"], r["g"]) for r in table.where("y = 0").withColumn("g", group).collect()]
+    parts = [brute_counts([(t, 0) for t, g in dealt if g == i]) for i in range(3)]
+    toxic = brute_counts([d for d in docs if d[1]])
+    got = {(r["before"], r["word"]): (r["c0"], r["c1"], r["k0"]) for r in neighbour_counts(table, 3).collect()}
+    assert got == {p: (sum(m.get(p, (0, 0))[0] for m in parts), toxic.get(p, (0, 0))[1], sum(p in m for m in parts)) for p in {*toxic, *(p for m in parts for p in m)}}
+    model = fit_model(neighbour_counts(table, 3), 3)
+    assert model.sums["total"][0] == sum(len(m) for m in parts) / 3
+    assert model.pairs == {p: (c0 / 3, c1) for p, (c0, c1, _) in got.items() if c0 / 3 > PAIR_DISCOUNT or c1 > PAIR_DISCOUNT}
+
+
 def brute_counts(docs):
     """{(before, word): [ordinary, toxic]} distinct words before each pair."""
     firsts = defaultdict(lambda: (set(), set()))
